@@ -15,8 +15,25 @@ def op8_prefix_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from streamwalk import _tokenizer_assets
+
+    from ..sources.scratch import Scratch
+    from .token_files import read_token_files, write_token_files
+
+    docs = table(spark, sf_dir, "documents")
+    manifest = write_token_files(docs, Scratch(spark, "tokens"), _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.PATTERN, end_id=2, vocabulary=50_257)
+    return read_token_files(manifest)
+
+
+def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .simhash import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"), words=3, radius=3)
+
+
 def queries():
-    return {"op8_prefix_bpe": op8_prefix_bpe}
+    return {"op2_token_files": op2_token_files, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
 
 
 def oracle_sql():
