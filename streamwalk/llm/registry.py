@@ -32,8 +32,21 @@ def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), words=3, radius=3)
 
 
+def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .common import narrow
+    from .substring_dedup import RepeatedPassages
+
+    return RepeatedPassages(narrow(table(spark, sf_dir, "documents"), "doc_id", "text"), window=13).digests()
+
+
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality_rules import quality
+
+    return quality(table(spark, sf_dir, "documents"))
+
+
 def queries():
-    return {"op2_token_files": op2_token_files, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
+    return {"op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
 
 
 def oracle_sql():
