@@ -15,6 +15,12 @@ def op8_prefix_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op1_web_archive(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .web_archive import archive_pages
+
+    return archive_pages(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from streamwalk import _tokenizer_assets
 
@@ -46,8 +52,20 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries():
-    return {"op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
+    return {"op1_web_archive": op1_web_archive, "op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
+
+
+#: Of equal payloads of 100 bytes and more the smallest page_id is the response.
+OP1_SQL = """
+WITH p AS (SELECT CAST(page_id AS BIGINT) AS page_id, encode(coalesce(html, '')) AS body FROM pages),
+     q AS (SELECT page_id, CAST(octet_length(body) AS BIGINT) AS payload_bytes, sha256(body) AS payload_digest FROM p),
+     r AS (SELECT *, min(page_id) OVER (PARTITION BY payload_digest) AS first FROM q)
+SELECT page_id, payload_bytes, payload_digest,
+       CASE WHEN payload_bytes >= 100 AND first <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN payload_bytes >= 100 AND first <> page_id THEN first END AS refers_to
+FROM r
+"""
 
 
 def oracle_sql():
-    return {}
+    return {"op1_web_archive": OP1_SQL}
