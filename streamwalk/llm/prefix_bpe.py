@@ -11,6 +11,7 @@ from __future__ import annotations
 import base64
 import hashlib
 from collections.abc import Iterable
+from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -20,7 +21,7 @@ from ..sources.files import read_whole
 from .common import short_batches
 
 #: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 400_000
+CACHE_PIECES = 600_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -33,11 +34,33 @@ def load_ranks(path: str) -> dict[bytes, int]:
     return ranks
 
 
+#: First code point past which regular-expression engines may class letters and numbers differently.
+UNSETTLED = 0x250
+
+
 def splitter(pattern: str):
-    """Compiled pattern with white space as Unicode's property, as Rust's engine has it."""
+    """Function that cuts a text into pieces, with white space as Unicode's property.
+
+    Texts below ``UNSETTLED`` go to the standard engine, the classes spelled out: it is twice as fast.
+    """
+    import re
+
     import regex
 
-    return regex.compile(pattern.replace(r"\s", r"\p{White_Space}").replace(r"\S", r"\P{White_Space}"))
+    full = regex.compile(pattern.replace(r"\s", r"\p{White_Space}").replace(r"\S", r"\P{White_Space}"))
+    chars = "".join(map(chr, range(UNSETTLED)))
+
+    def spelled(name: str) -> str:
+        runs = regex.finditer(rf"[\p{{{name}}}]+", chars)
+        return "".join(f"{re.escape(r[0][0])}-{re.escape(r[0][-1])}" for r in runs)
+
+    letters, numbers, blanks = spelled("L"), spelled("N"), spelled("White_Space")
+    short = pattern.replace(r"[^\s\p{L}\p{N}]", f"[^{blanks}{letters}{numbers}]").replace(r"\p{L}", f"[{letters}]").replace(r"\p{N}", f"[{numbers}]")
+    short = short.replace(r"\S", f"[^{blanks}]").replace(r"\s", f"[{blanks}]")
+    if r"\p" in short or r"\P" in short:
+        return full.findall
+    quick, unsettled = re.compile(short).findall, re.compile(f"[^\x00-{chr(UNSETTLED - 1)}]").search
+    return lambda text: full.findall(text) if unsettled(text) else quick(text)
 
 
 class PrefixEncoder:
@@ -47,13 +70,16 @@ class PrefixEncoder:
         self.ranks = ranks
         self.bytes_of = {rank: token for token, rank in ranks.items()}
         self.longest = max(map(len, ranks))
-        self._apart: dict[tuple[int, int], bool] = {}
+        self._apart: dict[int, bool] = {}
         self._alone: dict[int, bool] = {}
+        self._edges: dict[int, tuple] = {}
+        #: A token ranks above the tokens it is made of, so merges go in order of rank.
+        self.in_order = True
 
-    def merge(self, piece: bytes) -> list[int]:
-        """Tokens left when the best-ranked neighbours are joined until none can be."""
+    def merge(self, piece: bytes, down_to: int = 1) -> list[int]:
+        """Tokens left when the best-ranked neighbours are joined until none (or ``down_to`` parts) can be."""
         parts = [piece[i : i + 1] for i in range(len(piece))]
-        while len(parts) > 1:
+        while len(parts) > down_to:
             options = [(self.ranks.get(a + b), i) for i, (a, b) in enumerate(zip(parts, parts[1:]))]
             best = min((o for o in options if o[0] is not None), default=None)
             if best is None:
@@ -67,27 +93,55 @@ class PrefixEncoder:
             self._alone[token] = self.merge(self.bytes_of[token]) == [token]
         return self._alone[token]
 
+    def edges(self, token: int) -> tuple[list[bytes], list[bytes]]:
+        """Parts that stand at the token's left and right end while it is being merged, smallest first."""
+        if token not in self._edges:
+            if len(self.bytes_of[token]) == 1:
+                self._edges[token] = ([self.bytes_of[token]], [self.bytes_of[token]])
+            else:
+                left, right = self.merge(self.bytes_of[token], down_to=2)
+                self.in_order &= left < token and right < token
+                self._edges[token] = (self.edges(left)[0] + [self.bytes_of[token]], self.edges(right)[1] + [self.bytes_of[token]])
+        return self._edges[token]
+
     def apart(self, left: int, right: int) -> bool:
-        """Whether two neighbouring tokens survive side by side."""
-        key = (left, right)
-        if key not in self._apart:
-            if len(self._apart) > 2_000_000:
-                self._apart.clear()
-            self._apart[key] = self.merge(self.bytes_of[left] + self.bytes_of[right]) == [left, right]
-        return self._apart[key]
+        """Whether two neighbouring tokens survive side by side.
+
+        Merges go in order of rank, so only the parts at the seam matter: at each step the lowest of
+        the left token's next merge, one across the seam and the right token's next merge is made,
+        the leftmost first among equals.
+        """
+        a, b = self.edges(left)[1], self.edges(right)[0]
+        if not self.in_order:
+            return self.merge(self.bytes_of[left] + self.bytes_of[right]) == [left, right]
+        rank, i, j, never = self.ranks.get, 0, 0, 1 << 40
+        while True:
+            across = rank(a[i] + b[j], never)
+            next_left = rank(a[i + 1]) if i + 1 < len(a) else never
+            next_right = rank(b[j + 1]) if j + 1 < len(b) else never
+            if across < next_left and across <= next_right:
+                return False
+            if next_left == next_right == never:
+                return True
+            if next_left <= next_right:
+                i += 1
+            else:
+                j += 1
 
     def extend(self, ends: list[int], piece: bytes) -> None:
         """Grow ``ends`` (last token of each prefix; entry 0 unused) to cover all of ``piece``."""
-        get, known = self.ranks.get, self._apart.get
+        get, known = self.ranks.get, self._apart
+        if len(known) > 3_000_000:
+            known.clear()
         for end in range(len(ends), len(piece) + 1):
             for start in range(max(0, end - self.longest), end):
                 token = get(piece[start:end])
                 if token is None:
                     continue
                 if start:
-                    fits = known((ends[start], token))
+                    fits = known.get(key := ends[start] << 32 | token)
                     if fits is None:
-                        fits = self.apart(ends[start], token)
+                        fits = known[key] = self.apart(ends[start], token)
                 else:
                     fits = self.stays(token)
                 if fits:
@@ -164,23 +218,23 @@ _WORKER: dict[tuple[str, str], tuple] = {}
 
 
 def _worker(path: str, pattern: str):
-    """Encoder, pattern and piece cache of this Python worker, kept from task to task."""
+    """Encoder, splitter and piece caches of this Python worker, kept from task to task."""
     if (path, pattern) not in _WORKER:
-        _WORKER[path, pattern] = (PrefixEncoder(load_ranks(path)), splitter(pattern), {})
+        _WORKER[path, pattern] = (PrefixEncoder(load_ranks(path)), splitter(pattern), {}, {})
     return _WORKER[path, pattern]
 
 
-def encode_texts(texts: list[str], path: str, pattern: str):
-    """For each text the list of its pieces' (ids joined by commas, number of ids, decoded bytes)."""
-    encoder, split, cache = _worker(path, pattern)
-    cut = [split.findall(t) for t in texts]
-    if len(cache) > CACHE_PIECES:
-        cache.clear()
-    new = {p for pieces in cut for p in pieces if p not in cache}
-    by_bytes = sorted((p.encode(), p) for p in new)
+def encode_texts(texts: list[str], path: str, pattern: str) -> tuple[list[str], list[bytes]]:
+    """For each text its ids joined by commas, and the bytes that they decode to."""
+    encoder, split, coded, decoded = _worker(path, pattern)
+    cut = list(map(split, texts))
+    if len(coded) > CACHE_PIECES:
+        coded.clear()
+        decoded.clear()
+    by_bytes = sorted((p.encode(), p) for p in set(chain.from_iterable(cut)).difference(coded))
     for (_, piece), ids in zip(by_bytes, encoder.encode_sorted(b for b, _ in by_bytes)):
-        cache[piece] = (",".join(map(str, ids)), len(ids), encoder.decode(ids))
-    return [[cache[p] for p in pieces] for pieces in cut]
+        coded[piece], decoded[piece] = ",".join(map(str, ids)), encoder.decode(ids)
+    return [",".join(map(coded.__getitem__, p)) for p in cut], [b"".join(map(decoded.__getitem__, p)) for p in cut]
 
 
 def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, ids: bool = False) -> DataFrame:
@@ -196,13 +250,12 @@ def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, ids: bool =
     def run(batches):
         for batch in batches:
             texts = [x or "" for x in batch.column(1).to_pylist()]
-            parts = encode_texts(texts, ranks_path, pattern)
-            joined = [",".join([p[0] for p in row]) for row in parts]
+            joined, back = encode_texts(texts, ranks_path, pattern)
             columns = [
                 batch.column(0),
-                pa.array([sum([p[1] for p in row]) for row in parts], pa.int64()),
+                pa.array([x.count(",") + 1 if x else 0 for x in joined], pa.int64()),
                 pa.array([hashlib.sha256(x.encode()).hexdigest() for x in joined], pa.string()),
-                pa.array([hashlib.sha256(b"".join([p[2] for p in row])).hexdigest() for row in parts], pa.string()),
+                pa.array([hashlib.sha256(x).hexdigest() for x in back], pa.string()),
             ]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             if ids:

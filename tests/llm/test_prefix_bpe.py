@@ -34,6 +34,15 @@ def test_random_bytes_of_pieces(library):
         assert encoder.encode(piece) == library._encode_single_piece(piece)
 
 
+def test_seam_rule_equals_merging():
+    encoder, rng = B.PrefixEncoder(B.load_ranks(PATH)), random.Random(7)
+    common = [t for t in sorted(encoder.bytes_of)[:6000] if encoder.stays(t)]
+    for _ in range(20000):
+        a, b = rng.choice(common), rng.choice(common)
+        assert encoder.apart(a, b) == (encoder.merge(encoder.bytes_of[a] + encoder.bytes_of[b]) == [a, b])
+    assert encoder.in_order
+
+
 def test_edits_near_and_appends():
     encoder, rng = B.PrefixEncoder(B.load_ranks(PATH)), random.Random(4)
     text = B.EditableText(encoder, "".join(rng.choice("abcdethion") for _ in range(4000)).encode())
