@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import struct
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -19,7 +20,7 @@ from pyspark.sql import functions as F
 from ..sources.files import open_input, write_whole
 from ..sources.scratch import Scratch
 from .common import short_batches
-from .prefix_bpe import splitter
+from .prefix_bpe import UNSETTLED, splitter
 
 # Fixed values of the seekable format.
 SEEK_FRAME = 0x184D2A5E
@@ -27,8 +28,7 @@ SEEK_FOOTER = 0x8F92EAB1
 CHECKSUMS = 0x80
 #: Skippable frame used for the document index.
 INDEX_FRAME = 0x184D2A50
-#: Last code point for which all engines' letter and number classes agree (end of Latin Extended-B).
-SETTLED = "ɏ"
+#: Distinct pieces kept by a Python worker between batches.
 CACHE_PIECES = 500_000
 _WORKER: dict[tuple[str, str], tuple] = {}
 
@@ -43,12 +43,12 @@ def _worker(path: str, pattern: str):
 
         tokenizer = Tokenizer.from_file(path)
         tokenizer.encode_special_tokens = True
-        _WORKER[path, pattern] = (tokenizer, splitter(pattern), re.compile(f"[^\\x00-{SETTLED}]"), {})
+        _WORKER[path, pattern] = (tokenizer, splitter(pattern), re.compile(f"[^\\x00-{chr(UNSETTLED - 1)}]").search, {})
     return _WORKER[path, pattern]
 
 
-def encode_texts(texts: list[str], path: str, pattern: str) -> list[list[int]]:
-    """Ids of whole texts by the tokenizers library.
+def encode_texts(texts: list[str], path: str, pattern: str, width: str) -> list[bytes]:
+    """Ids of whole texts by the tokenizers library, as little-endian numbers of type ``width``.
 
     The library cuts a text into pieces by ``pattern`` and encodes each piece on its own, so a
     piece's ids are asked for once and kept.  Texts with characters on which regular-expression
@@ -57,37 +57,30 @@ def encode_texts(texts: list[str], path: str, pattern: str) -> list[list[int]]:
     tokenizer, split, unsettled, cache = _worker(path, pattern)
     if len(cache) > CACHE_PIECES:
         cache.clear()
-    cut = [None if unsettled.search(t) else split.findall(t) for t in texts]
-    new = list({p for pieces in cut if pieces for p in pieces if p not in cache})
+    packed = struct.Struct
+    code = {"<u2": "H", "<u4": "I"}[width]
+    pack = lambda ids: packed(f"<{len(ids)}{code}").pack(*ids)
+    cut = [None if unsettled(t) else split(t) for t in texts]
+    new = list(set(chain.from_iterable(p for p in cut if p)).difference(cache))
     for piece, coded in zip(new, tokenizer.encode_batch_fast(new, add_special_tokens=False)):
-        cache[piece] = coded.ids
-    out = []
-    for text, pieces in zip(texts, cut):
-        if pieces is None:
-            out.append(tokenizer.encode(text, add_special_tokens=False).ids)
-        else:
-            ids = []
-            for p in pieces:
-                ids += cache[p]
-            out.append(ids)
-    return out
+        cache[piece] = pack(coded.ids)
+    return [pack(tokenizer.encode(t, add_special_tokens=False).ids) if p is None else b"".join(map(cache.__getitem__, p)) for t, p in zip(texts, cut)]
 
 
 def file_chunks(documents, width: str, level: int = 3):
-    """Bytes of one file from (doc_id or None, ids); ``width`` is numpy's name of the id type."""
+    """Bytes of one file from (doc_id or None, ids as numbers of numpy type ``width``)."""
     import xxhash
     import zstandard
 
     squeeze = zstandard.ZstdCompressor(level=level)
-    frames, index, count = [], [], 0
-    for doc_id, ids in documents:
-        plain = np.asarray(ids, dtype=width).tobytes()
+    frames, index, count, size = [], [], 0, np.dtype(width).itemsize
+    for doc_id, plain in documents:
         packed = squeeze.compress(plain)
         frames.append(struct.pack("<III", len(packed), len(plain), xxhash.xxh64_intdigest(plain) & 0xFFFFFFFF))
-        index.append(struct.pack("<?qQ", doc_id is None, doc_id or 0, len(ids)))
+        index.append(struct.pack("<?qQ", doc_id is None, doc_id or 0, len(plain) // size))
         count += 1
         yield packed
-    body = struct.pack("<B", np.dtype(width).itemsize) + b"".join(index)
+    body = struct.pack("<B", size) + b"".join(index)
     yield struct.pack("<II", INDEX_FRAME, len(body)) + body
     table = b"".join(frames) + struct.pack("<IBI", count, CHECKSUMS, SEEK_FOOTER)
     yield struct.pack("<II", SEEK_FRAME, len(table)) + table
@@ -148,23 +141,23 @@ def write_token_files(docs: DataFrame, scratch: Scratch, tokenizer_path: str, pa
     folder, width = scratch.folder("tokens"), "<u2" if max(vocabulary - 1, end_id) < 1 << 16 else "<u4"
     ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("tie", F.xxhash64("text")).repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie")
 
+    end = int(end_id).to_bytes(np.dtype(width).itemsize, "little")
+
     def run(batches):
         total = [0, 0]
 
         def documents():
             for batch in batches:
                 texts = [x or "" for x in batch.column(1).to_pylist()]
-                for doc_id, ids in zip(batch.column(0).to_pylist(), encode_texts(texts, tokenizer_path, pattern)):
+                for doc_id, ids in zip(batch.column(0).to_pylist(), encode_texts(texts, tokenizer_path, pattern, width)):
                     total[0] += 1
-                    total[1] += len(ids) + 1
-                    yield doc_id, ids + [end_id]
+                    total[1] += len(ids) // len(end) + 1
+                    yield doc_id, ids + end
 
         part = TaskContext.get().partitionId()
         first = next(stream := documents(), None)
         if first is not None:
-            import itertools
-
-            path = write_whole(folder, f"tokens-{part:06d}", file_chunks(itertools.chain([first], stream), width))
+            path = write_whole(folder, f"tokens-{part:06d}", file_chunks(chain([first], stream), width))
             yield pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "path": [path], "n_docs": pa.array([total[0]], pa.int64()), "n_tokens": pa.array([total[1]], pa.int64())})
 
     return scratch.save(ordered.select("doc_id", "text").mapInArrow(run, "part int, path string, n_docs long, n_tokens long"), "manifest")
