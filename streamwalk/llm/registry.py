@@ -32,6 +32,12 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_token_files(manifest)
 
 
+def op5_mtree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mtree import top_products
+
+    return top_products(table(spark, sf_dir, "embeddings"), every=100, k=10, scale=1024)
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .simhash import near_duplicates
 
@@ -52,7 +58,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries():
-    return {"op1_web_archive": op1_web_archive, "op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
+    return {"op1_web_archive": op1_web_archive, "op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op5_mtree": op5_mtree, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
 
 
 #: Of equal payloads of 100 bytes and more the smallest page_id is the response.
@@ -67,5 +73,17 @@ FROM r
 """
 
 
+#: All products of the queries, the ten best of each.
+OP5_SQL = """
+WITH v AS (SELECT CAST(vec_id AS BIGINT) AS id, list_transform(embedding, x -> CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS w
+           FROM embeddings
+           WHERE embedding IS NOT NULL AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0),
+     s AS (SELECT q.id AS query_id, c.id AS vec_id, CAST(list_sum(list_transform(list_zip(q.w, c.w), p -> p[1] * p[2])) AS BIGINT) AS score
+           FROM v q JOIN v c ON q.id <> c.id AND q.id % 100 = 0),
+     r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s)
+SELECT query_id, CAST(rank AS INTEGER) AS rank, vec_id, score FROM r WHERE rank <= 10
+"""
+
+
 def oracle_sql():
-    return {"op1_web_archive": OP1_SQL}
+    return {"op1_web_archive": OP1_SQL, "op5_mtree": OP5_SQL}
