@@ -44,6 +44,12 @@ def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), words=3, radius=3)
 
 
+def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mixing import mix_sizes
+
+    return mix_sizes(table(spark, sf_dir, "documents"), shards=8, seed=7).drop("shards")
+
+
 def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .common import narrow
     from .substring_dedup import RepeatedPassages
@@ -58,7 +64,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries():
-    return {"op1_web_archive": op1_web_archive, "op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op5_mtree": op5_mtree, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
+    return {"op1_web_archive": op1_web_archive, "op3_mixing": op3_mixing, "op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op5_mtree": op5_mtree, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
 
 
 #: Of equal payloads of 100 bytes and more the smallest page_id is the response.
@@ -75,15 +81,37 @@ FROM r
 
 #: All products of the queries, the ten best of each.
 OP5_SQL = """
-WITH v AS (SELECT CAST(vec_id AS BIGINT) AS id, list_transform(embedding, x -> CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS w
+WITH v AS (SELECT CAST(vec_id AS BIGINT) AS id, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS w
            FROM embeddings
-           WHERE embedding IS NOT NULL AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0),
-     s AS (SELECT q.id AS query_id, c.id AS vec_id, CAST(list_sum(list_transform(list_zip(q.w, c.w), p -> p[1] * p[2])) AS BIGINT) AS score
+           WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+     s AS (SELECT q.id AS query_id, c.id AS vec_id, CAST(list_sum(list_transform(list_zip(q.w, c.w), lambda p: p[1] * p[2])) AS BIGINT) AS score
            FROM v q JOIN v c ON q.id <> c.id AND q.id % 100 = 0),
      r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s)
 SELECT query_id, CAST(rank AS INTEGER) AS rank, vec_id, score FROM r WHERE rank <= 10
 """
 
 
+#: The level of the targets from running sums; words taken by running sums in the hashed order.
+OP3_SQL = r"""
+WITH d AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^ 	-
+]+')) AS BIGINT) AS size,
+                  CAST('0x' || substr(md5(concat_ws('|', '7', coalesce(CAST(doc_id AS VARCHAR), 'null'))), 1, 13) AS BIGINT) AS h FROM documents),
+     s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY source),
+     w AS (SELECT *, CASE (row_number() OVER (ORDER BY source ASC NULLS LAST) - 1) % 3 WHEN 0 THEN 5.0::DOUBLE WHEN 1 THEN 2.0::DOUBLE ELSE 1.0::DOUBLE END AS w,
+                  CAST(2 * source_size AS DOUBLE) AS cap, sum(source_size) OVER () AS every FROM s),
+     o AS (SELECT *, row_number() OVER q AS k, coalesce(sum(cap) OVER (q ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS full_,
+                  sum(w) OVER (q ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS left_ FROM w WINDOW q AS (ORDER BY cap / w, source ASC NULLS LAST)),
+     l AS (SELECT *, (CAST(1.5 AS DOUBLE) * every - full_) / left_ AS level FROM o),
+     t AS (SELECT source, source_size, least(cap, w * (SELECT arg_min(level, k) FROM l WHERE level <= cap / w)) AS target FROM l),
+     p AS (SELECT source, source_size, target, CASE WHEN source_size > 0 THEN CAST(floor(target / source_size) AS BIGINT) ELSE 0 END AS passes FROM t),
+     g AS (SELECT source, h, coalesce(doc_id, 9223372036854775807) AS id, sum(size) AS words FROM d GROUP BY ALL),
+     c AS (SELECT *, coalesce(sum(words) OVER (PARTITION BY source ORDER BY h, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM g)
+SELECT d.doc_id, d.size, p.source_size, p.target,
+       CAST(d.size * (p.passes + CASE WHEN p.target - p.passes * p.source_size > 0 AND c.before + c.words / 2 <= p.target - p.passes * p.source_size THEN 1 ELSE 0 END) AS BIGINT) AS taken
+FROM d JOIN p ON d.source IS NOT DISTINCT FROM p.source
+       JOIN c ON d.source IS NOT DISTINCT FROM c.source AND d.h = c.h AND coalesce(d.doc_id, 9223372036854775807) = c.id
+"""
+
+
 def oracle_sql():
-    return {"op1_web_archive": OP1_SQL, "op5_mtree": OP5_SQL}
+    return {"op1_web_archive": OP1_SQL, "op3_mixing": OP3_SQL, "op5_mtree": OP5_SQL}
