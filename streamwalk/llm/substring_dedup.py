@@ -148,6 +148,14 @@ def prefixes(sample: np.ndarray, groups: int, window: int) -> np.ndarray:
     return np.unique(np.array(out, dtype=f"S{2 * window}"))
 
 
+def tallied(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Order that sorts the values, the distinct ones, and how often each stands."""
+    order = np.argsort(values)
+    ranked = values[order]
+    first = np.flatnonzero(np.r_[True, ranked[1:] != ranked[:-1]]) if len(ranked) else np.empty(0, np.int64)
+    return order, ranked[first], np.diff(np.r_[first, len(ranked)])
+
+
 class Block:
     """A block file's rows and the hashes of its words and windows."""
 
@@ -161,19 +169,21 @@ class Block:
         self.words, self.counts = hash_words(self.raws)
         self.at, self.hashes = window_hashes(self.words, self.counts, window)
         self.doc_of = np.repeat(np.arange(len(self.counts)), self.counts)
+        self._codes = None
 
     def short(self, bits: int) -> np.ndarray:
         return self.hashes >> np.uint64(64 - bits)
 
     def keys(self, at: np.ndarray) -> np.ndarray:
-        codes = (self.words & np.uint64(0xFFFF)).astype(">u2")
-        return np.ascontiguousarray(codes[at[:, None] + np.arange(self.window)]).view(f"S{2 * self.window}").ravel()
+        if self._codes is None:
+            self._codes = (self.words & np.uint64(0xFFFF)).astype(">u2")
+        return np.ascontiguousarray(self._codes[at[:, None] + np.arange(self.window)]).view(f"S{2 * self.window}").ravel()
 
     def candidates(self, bits: int, marked: np.ndarray):
         """Marked suffixes: windows' positions, the number of their distinct window, and per distinct
         window a position, the hash and the least doc_id."""
-        short = self.short(bits)
-        pick = np.flatnonzero(marked[np.searchsorted(np.unique(short), short)]) if len(short) else np.empty(0, np.int64)
+        order, _, times = tallied(self.short(bits))
+        pick = np.sort(order[np.repeat(marked, times)])
         pick = pick[np.argsort(self.hashes[pick], kind="stable")]
         h, at = self.hashes[pick], self.at[pick]
         first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]]) if len(h) else np.empty(0, np.int64)
@@ -261,7 +271,7 @@ class RepeatedPassages:
             for batch in batches:
                 for path in batch.column(0).to_pylist():
                     block = open_block(path)
-                    values, times = np.unique(block.short(bits), return_counts=True)
+                    _, values, times = tallied(block.short(bits))
                     bounds = np.searchsorted(values >> np.uint64(bits - range_bits), np.arange(ranges + 1, dtype=np.uint64))
                     parts = [slice(a, b) for a, b in zip(bounds[:-1], bounds[1:])]
                     low = values & np.uint64((1 << bits - range_bits) - 1)
@@ -280,7 +290,8 @@ class RepeatedPassages:
                     continue
                 values = [unpack_gaps(r[2]) for r in rows]
                 ranked = np.sort(np.concatenate(values))
-                shared = np.unique(np.concatenate([ranked[1:][ranked[1:] == ranked[:-1]], *[v[np.unpackbits(np.frombuffer(r[3], np.uint8))[: len(v)].astype(bool)] for v, r in zip(values, rows)]]))
+                twice = [v[np.unpackbits(np.frombuffer(r[3], np.uint8))[: len(v)].astype(bool)] for v, r in zip(values, rows)]
+                _, shared, _ = tallied(np.concatenate([ranked[1:][ranked[1:] == ranked[:-1]], *twice]))
                 del ranked
                 for v, r in zip(values, rows):
                     hit = np.isin(v, shared, assume_unique=True, kind="sort") if len(shared) else np.zeros(len(v), bool)
