@@ -27,7 +27,8 @@ STATISTICS = ("log_words", "log_word_length", "symbol_rate", "mark_rate", "upper
 LEAST_SD = (0.5, 0.1, 0.35, 0.35, 0.35, 0.35, 0.35)
 SHARE = 0.75
 STEPS = 3
-#: Smaller groups of a language are pooled; a pool below this gets no outlier verdict.
+#: Smaller groups of a language are pooled, and pools below it again over all languages; what is
+#: still below it gets no outlier verdict.
 LEAST_ROWS = 100
 #: Chance of a larger distance for a row of a normal group.
 TAIL = 1e-11
@@ -145,11 +146,13 @@ def _quantile_bins(distances: DataFrame, share: float) -> DataFrame:
 
 
 def fit(measured: DataFrame, scratch: Scratch) -> DataFrame:
-    """cell, m, p, cutoff: the estimate of each (lang, source), or of the language's small sources
-    together, over all rows that pass the base rules."""
+    """cell, m, p, cutoff: the estimate of each (lang, source), or of the pool its small group is in, over all rows that pass the base rules."""
     rows = measured.where("not base_failed").select("cell", "pool", *_X)
     sizes = rows.groupBy("cell", "pool").agg(F.count("*").alias("n"))
-    small = scratch.save(sizes.select("cell", F.when(F.col("n") < LEAST_ROWS, F.concat(F.lit("pool "), "pool")).otherwise(F.col("cell")).alias("to")), "cells")
+    few = F.col("n") < LEAST_ROWS
+    pools = sizes.where(few).groupBy("pool").agg(F.sum("n").alias("pooled"))
+    to = F.when(~few, F.col("cell")).when(F.col("pooled") >= LEAST_ROWS, F.concat(F.lit("pool "), "pool")).otherwise(F.lit("pool"))
+    small = scratch.save(sizes.join(pools, "pool", "left").select("cell", to.alias("to")), "cells")
     rows = rows.join(small, "cell").select(F.col("to").alias("cell"), *_X)
     # start: medians and quartiles from histograms of each statistic
     long = rows.select("cell", F.posexplode(F.array(*_X)).alias("k", "x")).select("cell", "k", F.floor(64 * F.col("x")).alias("bin")).groupBy("cell", "k", "bin").agg(F.count("*").alias("c"))

@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import toxicity
+
+    return toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op8_prefix_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from streamwalk import _tokenizer_assets
 
@@ -57,6 +63,12 @@ def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return RepeatedPassages(narrow(table(spark, sf_dir, "documents"), "doc_id", "text"), window=13).digests()
 
 
+def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .sharding import shard_documents
+
+    return shard_documents(table(spark, sf_dir, "documents"), shards=8)
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality_rules import quality
 
@@ -64,7 +76,8 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries():
-    return {"op1_web_archive": op1_web_archive, "op3_mixing": op3_mixing, "op4_substring_dedup": op4_substring_dedup, "op10_quality_rules": op10_quality_rules, "op2_token_files": op2_token_files, "op5_mtree": op5_mtree, "op6_simhash": op6_simhash, "op8_prefix_bpe": op8_prefix_bpe}
+    found = [op1_web_archive, op2_token_files, op3_mixing, op4_substring_dedup, op5_mtree, op6_simhash, op7_toxicity, op8_prefix_bpe, op9_sharding, op10_quality_rules]
+    return {f.__name__: f for f in found}
 
 
 #: Of equal payloads of 100 bytes and more the smallest page_id is the response.

@@ -7,8 +7,10 @@ A reader needs the two trailing frames and the frames of the documents it was as
 
 from __future__ import annotations
 
+import json
 import struct
 import zlib
+from functools import lru_cache
 from itertools import chain
 
 import numpy as np
@@ -29,7 +31,7 @@ CHECKSUMS = 0x80
 #: Skippable frame used for the document index.
 INDEX_FRAME = 0x184D2A50
 #: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 500_000
+CACHE_PIECES = 300_000
 _WORKER: dict[tuple[str, str], tuple] = {}
 
 
@@ -43,28 +45,52 @@ def _worker(path: str, pattern: str):
 
         tokenizer = Tokenizer.from_file(path)
         tokenizer.encode_special_tokens = True
+        if json.loads(tokenizer.pre_tokenizer.__getstate__())["type"] != "ByteLevel" or tokenizer.normalizer is not None:
+            raise ValueError(f"{path}: only byte-level tokenizers without a normaliser are encoded by piece")
         _WORKER[path, pattern] = (tokenizer, splitter(pattern), re.compile(f"[^\\x00-{chr(UNSETTLED - 1)}]").search, {})
     return _WORKER[path, pattern]
 
 
+@lru_cache
+def byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in a byte-level vocabulary: itself if it is printable in
+    Latin-1, and the others in turn from U+0100."""
+    shown = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(b) for b in shown} | {b: chr(0x100 + k) for k, b in enumerate(hidden)}
+
+
+class PieceIds(dict):
+    """Packed ids by piece; a piece that is asked for the first time is merged by the library's model."""
+
+    def __init__(self, merge, code: str):
+        super().__init__()
+        self.merge, self.code, self.letters = merge, code, byte_letters()
+
+    def pack(self, ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}{self.code}", *ids)
+
+    def __missing__(self, piece: str) -> bytes:
+        ids = [t.id for t in self.merge(piece.encode().decode("latin-1").translate(self.letters))]
+        packed = self[piece] = self.pack(ids)
+        return packed
+
+
 def encode_texts(texts: list[str], path: str, pattern: str, width: str) -> list[bytes]:
     """Ids of whole texts by the tokenizers library, as little-endian numbers of type ``width``.
 
-    The library cuts a text into pieces by ``pattern`` and encodes each piece on its own, so a
-    piece's ids are asked for once and kept.  Texts with characters on which regular-expression
-    engines may differ go to the library whole.
+    The library cuts a text into pieces by ``pattern`` and merges each piece on its own, so its model
+    is asked for a piece's ids once and they are kept.  Texts with characters on which
+    regular-expression engines may differ go to the library whole.
     """
-    tokenizer, split, unsettled, cache = _worker(path, pattern)
+    tokenizer, split, unsettled, caches = _worker(path, pattern)
+    if width not in caches:
+        caches[width] = PieceIds(tokenizer.model.tokenize, {"<u2": "H", "<u4": "I"}[width])
+    cache = caches[width]
     if len(cache) > CACHE_PIECES:
         cache.clear()
-    packed = struct.Struct
-    code = {"<u2": "H", "<u4": "I"}[width]
-    pack = lambda ids: packed(f"<{len(ids)}{code}").pack(*ids)
-    cut = [None if unsettled(t) else split(t) for t in texts]
-    new = list(set(chain.from_iterable(p for p in cut if p)).difference(cache))
-    for piece, coded in zip(new, tokenizer.encode_batch_fast(new, add_special_tokens=False)):
-        cache[piece] = pack(coded.ids)
-    return [pack(tokenizer.encode(t, add_special_tokens=False).ids) if p is None else b"".join(map(cache.__getitem__, p)) for t, p in zip(texts, cut)]
+    of = cache.__getitem__
+    return [cache.pack(tokenizer.encode(t, add_special_tokens=False).ids) if unsettled(t) else b"".join(map(of, split(t))) for t in texts]
 
 
 def file_chunks(documents, width: str, level: int = 3):
