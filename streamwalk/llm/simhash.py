@@ -166,18 +166,18 @@ def near_links(nodes: DataFrame, radius: int = 3) -> DataFrame:
 
 
 def near_components(prints: DataFrame, scratch: Scratch, radius: int = 3) -> DataFrame:
-    """(fp, component_id, members) of every distinct fingerprint.
+    """(fp, first, members) of every distinct fingerprint.
 
-    ``prints`` has doc_id and fp.  Copies share a fingerprint and are one node, so their number
-    makes no pairs.  component_id is the least doc_id that links reach (null if all are null).
+    ``prints`` has fp and ``who``, which can be ordered.  Copies share a fingerprint and are one node,
+    so their number makes no pairs.  ``first`` is the least ``who`` that links reach.
     """
-    nodes = scratch.save(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("copies")), "nodes")
+    nodes = scratch.save(prints.groupBy("fp").agg(F.min("who").alias("least"), F.count("*").alias("copies")), "nodes")
     links = scratch.save(near_links(nodes.select("fp"), radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links")
     labels = scratch.save(connected_components(links, scratch).select(F.col("node").alias("fp"), "label"), "labels")
     linked = scratch.save(nodes.join(labels, "fp"), "linked")
-    least = linked.groupBy("label").agg(F.min("least").alias("component_id"), F.sum("copies").alias("members"))
-    grouped = linked.join(least, "label").select("fp", "component_id", "members")
-    alone = nodes.join(labels, "fp", "left_anti").select("fp", F.col("least").alias("component_id"), F.col("copies").alias("members"))
+    least = linked.groupBy("label").agg(F.min("least").alias("first"), F.sum("copies").alias("members"))
+    grouped = linked.join(least, "label").select("fp", "first", "members")
+    alone = nodes.join(labels, "fp", "left_anti").select("fp", F.col("least").alias("first"), F.col("copies").alias("members"))
     return scratch.save(grouped.unionByName(alone), "components")
 
 
@@ -189,5 +189,20 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3) -> DataFra
     """
     scratch = Scratch(docs.sparkSession, "simhash")
     prints = scratch.save(fingerprints(docs, words).select(F.col("doc_id").cast("long").alias("doc_id"), "fp"), "prints")
-    grouped = near_components(prints, scratch, radius)
-    return prints.join(grouped, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "members")
+    grouped = near_components(prints.withColumn("who", F.col("doc_id")), scratch, radius)
+    return prints.join(grouped, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.col("first").alias("component_id"), "members")
+
+
+def keep_one(docs: DataFrame, words: int = 5, radius: int = 3) -> DataFrame:
+    """The rows of ``docs`` that come first in their group of near copies, with all their columns.
+
+    First is the smallest doc_id, null last; of rows with equal ids one stays.
+    """
+    scratch, columns = Scratch(docs.sparkSession, "simhash"), docs.columns
+    rows = fingerprints(docs, words, tuple(columns)).toDF(*[f"c{i}" for i in range(len(columns))], "fp")
+    rows = scratch.save(rows.withColumn("row", F.monotonically_increasing_id()), "rows")  # numbered once, as written
+    known = F.col(f"c{columns.index('doc_id')}").cast("long")
+    prints = rows.select("fp", "row", F.struct(known.isNull().alias("none"), known.alias("id"), "row").alias("who"))
+    gone = prints.join(near_components(prints, scratch, radius), "fp").where("first.row <> row").select("row")
+    kept = rows.join(scratch.save(gone, "gone"), "row", "left_anti")
+    return kept.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(columns)])
