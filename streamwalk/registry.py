@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+from .sources.graphs import BUILDERS
+
 
 def flagship(spark, sf_dir):
-    raise NotImplementedError
+    return BUILDERS["part_succession"][0](spark, sf_dir)
 
 
 def queries():
-    return {}
+    return {f"g_{n}": f for n, (f, _) in BUILDERS.items()}
 
 
 def oracle_sql():
-    return {}
+    return {f"g_{n}": s for n, (_, s) in BUILDERS.items()}
