@@ -27,7 +27,7 @@ def connected_components(edges: DataFrame, scratch: Scratch, max_rounds: int = 6
     """
     edges = edges.where("a is not null and b is not null")
     loops = edges.where("a = b").select(F.col("a").alias("node")).distinct()
-    stars = scratch.save(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "stars")
+    stars = scratch.save(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "stars", few=True)
     seen = None
     for _ in range(max_rounds):
         now = stars.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
@@ -36,9 +36,9 @@ def connected_components(edges: DataFrame, scratch: Scratch, max_rounds: int = 6
         seen = now
         both = stars.unionByName(stars.select(F.col("v").alias("u"), F.col("u").alias("v")))
         large, _ = _star(both, F.col("v") > F.col("u"))
-        large = scratch.save(large.distinct(), "large")
+        large = scratch.save(large.distinct(), "large", few=True)
         small, least = _star(large, F.lit(True))
-        after = scratch.save(small.unionByName(least.select("u", F.col("m").alias("v"))).where("u <> v").distinct(), "stars")
+        after = scratch.save(small.unionByName(least.select("u", F.col("m").alias("v"))).where("u <> v").distinct(), "stars", few=True)
         scratch.drop(large)
         scratch.drop(stars)
         stars = after

@@ -47,9 +47,15 @@ class Scratch:
         target.getFileSystem(self._configuration()).mkdirs(target)
         return path
 
-    def save(self, df: DataFrame, name: str) -> DataFrame:
-        """Write ``df`` and return the written table, whose plan is a plain scan."""
+    def save(self, df: DataFrame, name: str, few: bool = False) -> DataFrame:
+        """Write ``df`` and return the written table, whose plan is a plain scan.
+
+        ``few`` is for tables that are small beside the data (manifests, models, links): as many files
+        as the cluster has cores, where each shuffle partition would else leave one.
+        """
         self._made += 1
+        if few:
+            df = df.coalesce(max(1, self.spark.sparkContext.defaultParallelism))
         path = f"{self.path}/{name}-{self._made}"
         df.write.parquet(path)
         kept = self.spark.read.schema(df.schema).parquet(path)
