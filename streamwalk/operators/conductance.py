@@ -48,10 +48,10 @@ def exact_conductance(net: Network, denominator: str = "volume", side: str = "co
 def sweep_conductance(net: Network, steps: int = 60, seed_node: int | None = None) -> DataFrame:
     """phi, nodes of the best cut along the second eigenvector, found by lazy iteration: an upper bound."""
     pi = net.scratch.save(stationary(net), "pi")
-    moves = net.scratch.save(transitions(net), "moves")
+    moves = net.scratch.save(transitions(net, lazy=True), "moves")
     v = net.nodes.select("node", F.when(F.col("idx") == 0, 1.0).otherwise(0.0).alias("p"))
     for step in range(1, steps + 1):
-        v = vector_step(net, v, moves, lazy=True)
+        v = vector_step(net, v, moves)
         if step % 8 == 0:
             v = net.scratch.save(v, "sweep")
     score = v.join(pi.select("node", F.col("p").alias("pi")), "node").select("node", (F.col("p") / F.col("pi")).alias("f"))

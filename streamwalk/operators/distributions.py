@@ -27,54 +27,58 @@ def stationary(net: Network) -> DataFrame:
     return net.nodes.select("node", (F.col("out_w") / F.lit(float(total))).alias("p"))
 
 
-def transitions(net: Network) -> DataFrame:
-    """src, dst, prob of the edges alone; resets and sinks are added by a step."""
+def transitions(net: Network, lazy: bool = False) -> DataFrame:
+    """src, dst, prob of one step without resets.  Dead ends keep their mass unless they jump; a lazy
+    chain stays with chance one half."""
     e = net.g.edges.groupBy("src", "dst").agg(F.sum("mult").alias("mult"))
-    return e.join(net.nodes.select(F.col("node").alias("src"), "out_w"), "src").select("src", "dst", (F.col("mult") / F.col("out_w")).alias("prob"))
-
-
-def vector_step(net: Network, v: DataFrame, moves: DataFrame, lazy: bool = False) -> DataFrame:
-    """One multiplication by the transition matrix: a join and an aggregate, every node kept."""
-    beta, policy = net.g.reset, net.g.sink_policy
-    moved = v.where("p <> 0").join(moves, v["node"] == moves["src"]).groupBy("dst").agg(F.sum(F.col("p") * F.col("prob")).alias("q"))
-    sink = v.join(net.nodes.where("out_w = 0").select("node"), "node")
-    if beta > 0 or policy == "reset":
-        lost = sink.agg(F.coalesce(F.sum("p"), F.lit(0.0)).alias("lost")).select(F.col("lost") if policy == "reset" else F.lit(0.0).alias("lost"))
-        even = ((1 - beta) * F.col("lost") + beta) / float(net.n)
-    else:
-        lost, even = None, F.lit(0.0)
-    stay = sink.select(F.col("node"), F.col("p").alias("stay")) if policy != "reset" else None
-    out = net.nodes.select("node").join(moved.withColumnRenamed("dst", "node"), "node", "left")
-    if stay is not None:
-        out = out.join(stay, "node", "left").withColumn("q", F.coalesce("q", F.lit(0.0)) + F.coalesce("stay", F.lit(0.0)))
-    if lost is not None:
-        out = out.crossJoin(F.broadcast(lost))  # one row
-    p = (1 - beta) * F.coalesce("q", F.lit(0.0)) + even
-    out = out.select("node", p.alias("p"))
+    moves = e.join(net.nodes.select(F.col("node").alias("src"), "out_w"), "src").select("src", "dst", (F.col("mult") / F.col("out_w")).alias("prob"))
+    own = lambda p: [F.col("node").alias("src"), F.col("node").alias("dst"), F.lit(p).alias("prob")]
+    if net.g.sink_policy != "reset":
+        moves = moves.unionByName(net.nodes.where("out_w = 0").select(*own(1.0)))
     if lazy:
-        out = out.join(v.select("node", F.col("p").alias("old")), "node").select("node", ((F.col("p") + F.col("old")) / 2).alias("p"))
-    return out
+        moves = moves.withColumn("prob", F.col("prob") / 2).unionByName(net.nodes.select(*own(0.5))).groupBy("src", "dst").agg(F.sum("prob").alias("prob"))
+    return moves
+
+
+def vector_step(net: Network, v: DataFrame, moves: DataFrame) -> DataFrame:
+    """One multiplication by the transition matrix: a join and an aggregate, every node kept.
+
+    ``v`` is read once, so a plan of many steps stays a chain; only where dead ends jump is it read
+    twice, and the caller writes it each step.
+    """
+    beta = net.g.reset
+    moved = v.join(moves, v["node"] == moves["src"]).groupBy(F.col("dst").alias("node")).agg(F.sum(F.col("p") * F.col("prob")).alias("q"))
+    out = net.nodes.select("node").join(moved, "node", "left").withColumn("q", F.coalesce("q", F.lit(0.0)))
+    even = F.lit(beta / net.n)
+    if net.g.sink_policy == "reset":
+        lost = v.join(net.nodes.where("out_w = 0").select("node"), "node").agg(F.coalesce(F.sum("p"), F.lit(0.0)).alias("lost"))
+        out, even = out.crossJoin(F.broadcast(lost)), even + (1 - beta) * F.col("lost") / net.n  # one row
+    return out.select("node", ((1 - beta) * F.col("q") + even).alias("p"))
+
+
+def steps_between_writes(net: Network) -> int:
+    return 1 if net.g.sink_policy == "reset" else CUT
 
 
 def power_distribution(net: Network, start: DataFrame, l: int, lazy: bool = False) -> DataFrame:
     """Exact distribution after l steps: l passes, a vector of all nodes."""
-    moves, v = net.scratch.save(transitions(net), "moves"), start
+    moves, v, cut = net.scratch.save(transitions(net, lazy), "moves"), start, steps_between_writes(net)
     for step in range(1, l + 1):
-        v = vector_step(net, v, moves, lazy)
+        v = vector_step(net, v, moves)
         net.ledger.add("step", passes=1, rows=net.n, width=1)
-        if step % CUT == 0 and step < l:
-            v = net.scratch.save(v, "vector")
+        if step % cut == 0 and step < l:
+            v = net.scratch.save(v, "vector", few=True)
     return v
 
 
 def power_pagerank(net: Network, iterations: int = 200, tolerance: float | None = None) -> DataFrame:
     """PageRank by iteration from the uniform vector; the graph's own reset and sink policy hold."""
-    moves, v = net.scratch.save(transitions(net), "moves"), uniform(net)
+    moves, v, cut = net.scratch.save(transitions(net), "moves"), uniform(net), steps_between_writes(net)
     for step in range(1, iterations + 1):
         after = vector_step(net, v, moves)
         net.ledger.add("step", passes=1, rows=net.n, width=1)
-        if step % CUT == 0:
-            after = net.scratch.save(after, "vector")
+        if step % cut == 0:
+            after = net.scratch.save(after, "vector", few=True)
             if tolerance is not None and l1_distance(after, v) <= tolerance:
                 return after
         v = after
@@ -148,12 +152,7 @@ def pagerank_walks(net: Network, eps: float, m_time: int | None = None, alpha: f
 
 def power_squares(net: Network, upto: int, lazy: bool = False, scratch: Scratch | None = None) -> list[DataFrame]:
     """Matrices (src, dst, prob) of 1, 2, 4, ... steps by squaring; for graphs with few nodes."""
-    moves = transitions(net)
-    sinks = net.nodes.where("out_w = 0").select(F.col("node").alias("src"), F.col("node").alias("dst"), F.lit(1.0).alias("prob"))
-    moves = moves.unionByName(sinks)
-    if lazy:
-        stay = net.nodes.select(F.col("node").alias("src"), F.col("node").alias("dst"), F.lit(0.5).alias("prob"))
-        moves = moves.withColumn("prob", F.col("prob") / 2).unionByName(stay).groupBy("src", "dst").agg(F.sum("prob").alias("prob"))
+    moves = transitions(net, lazy)
     out, length = [net.scratch.save(moves, "power")], 1
     while 2 * length <= upto:
         m = out[-1]

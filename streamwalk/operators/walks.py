@@ -86,7 +86,7 @@ def random_order_walk(net: Network, start: int, l: int, seed: int = 0) -> DataFr
                 path.append(path[-1])  # a dead end: the walk stays
         return pd.DataFrame([(1, start, path, passes)], columns=["walk_id", "start", "path", "passes"])
 
-    return edges.groupBy(F.lit(1)).applyInPandas(sweep, "walk_id long, start long, path array<long>, passes long")
+    return edges.withColumn("whole", F.lit(1)).groupBy("whole").applyInPandas(sweep, "walk_id long, start long, path array<long>, passes long")
 
 
 def anchors(net: Network, alpha: float, seed: int = 0) -> DataFrame:

@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+from . import relational_queries, walk_queries
 from .sources.graphs import BUILDERS
+from .streaming import queries as stream_queries
 
 
 def flagship(spark, sf_dir):
-    return BUILDERS["part_succession"][0](spark, sf_dir)
+    return walk_queries.flagship(spark, sf_dir)
 
 
 def queries():
-    return {f"g_{n}": f for n, (f, _) in BUILDERS.items()}
+    return {f"g_{n}": f for n, (f, _) in BUILDERS.items()} | walk_queries.QUERIES | relational_queries.QUERIES | stream_queries.QUERIES
 
 
 def oracle_sql():
-    return {f"g_{n}": s for n, (_, s) in BUILDERS.items()}
+    return {f"g_{n}": s for n, (_, s) in BUILDERS.items()} | walk_queries.SQL | relational_queries.SQL | stream_queries.SQL
