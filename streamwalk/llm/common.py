@@ -40,3 +40,28 @@ def word_count(text: Column) -> Column:
 def narrow(df: DataFrame, *names: str) -> DataFrame:
     """Only the columns an operator reads, so that others can't clash with its own."""
     return df.select(*[F.col(f"`{n}`") for n in names])
+
+
+_STATE: dict = {}
+
+
+def worker_state(key: tuple, make):
+    """What a Python worker keeps from task to task, for one operator at a time: another operator's
+    state goes first, so that a long-lived worker never holds the caches of several."""
+    if key not in _STATE:
+        fresh_worker()
+        _STATE[key] = make()
+    return _STATE[key]
+
+
+def fresh_worker() -> None:
+    """Give back what earlier tasks of this worker kept or freed."""
+    import ctypes
+    import gc
+
+    _STATE.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)

@@ -114,13 +114,13 @@ def plan(docs: DataFrame, scratch: Scratch, shards: int = 8, seed: int = 7, weig
     bits = min(24, max(4, math.ceil(math.log2(max(1, n / RANGE_DOCS)))))
     block_bits = min(bits, max(4, math.ceil(math.log2(max(1, shards * BLOCKS_PER_SHARD)))))
     ranged = rows.withColumn("range", F.shiftright("mx_h", BITS - bits).cast("int"))
-    ranges = scratch.save(ranged.groupBy("mx_key", "range").agg(F.sum("mx_size").alias("words")), "ranges")
-    aims = scratch.save(targets(ranges.groupBy("mx_key").agg(F.sum("words").alias("source_size")), weights, total, most), "targets")
+    ranges = scratch.save(ranged.groupBy("mx_key", "range").agg(F.sum("mx_size").alias("words")), "ranges", few=True)
+    aims = scratch.save(targets(ranges.groupBy("mx_key").agg(F.sum("words").alias("source_size")), weights, total, most), "targets", few=True)
     aims = aims.withColumn("passes", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("int")).withColumn("over", F.col("target") - F.col("passes") * F.col("source_size"))
     before = F.coalesce(F.sum("words").over(Window.partitionBy("mx_key").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     placed = ranges.withColumn("before", before).join(aims, "mx_key")
     # the range in which the rest ends: it begins within the rest and does not end in it
-    ends = scratch.save(placed.where((F.col("over") > 0) & (F.col("before") <= F.col("over")) & (F.col("before") + F.col("words") > F.col("over"))).select("mx_key", "range", "before", "over"), "ends")
+    ends = scratch.save(placed.where((F.col("over") > 0) & (F.col("before") <= F.col("over")) & (F.col("before") + F.col("words") > F.col("over"))).select("mx_key", "range", "before", "over"), "ends", few=True)
     last = ranged.join(ends, ["mx_key", "range"]).groupBy("mx_key", "range", "before", "over", "mx_h", "mx_id").agg(F.sum("mx_size").alias("words"))
     run = F.coalesce(F.sum("words").over(Window.partitionBy("mx_key").orderBy("mx_h", "mx_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     last = last.withColumn("at", F.col("before") + run).where(F.col("at") + F.col("words") / 2 <= F.col("over"))
@@ -129,10 +129,10 @@ def plan(docs: DataFrame, scratch: Scratch, shards: int = 8, seed: int = 7, weig
     block = F.shiftright("range", bits - block_bits)
     blocks = ranges.select("mx_key", block.alias("block"), "range").groupBy("mx_key", "block").agg(F.min("range").alias("low")).join(aims, "mx_key").join(cuts, "mx_key", "left")
     in_rest = (F.col("over") > 0) & (F.col("low") <= F.coalesce(F.col("cut_range"), F.lit(1 << 30)))
-    blocks = scratch.save(blocks.withColumn("copies", F.col("passes") + in_rest.cast("int")), "blocks")
+    blocks = scratch.save(blocks.withColumn("copies", F.col("passes") + in_rest.cast("int")), "blocks", few=True)
     units = blocks.where("copies > 0").select("mx_key", "block", F.explode(F.expr("sequence(1, copies)")).alias("copy"))
     place = F.row_number().over(Window.partitionBy("mx_key").orderBy(coin(seed, "unit", F.col("mx_key"), F.col("block"), F.col("copy")), "block", "copy"))
-    units = scratch.save(units.withColumn("place", place), "units")
+    units = scratch.save(units.withColumn("place", place), "units", few=True)
     counts = units.groupBy("mx_key").agg(F.count("*").alias("c"))
     quotas = counts.agg(F.sort_array(F.collect_list(F.struct("mx_key", "c"))).alias("q"))
     leaves = split_tree(quotas.select(F.col("q.c").alias("counts")), shards, seed)
@@ -143,7 +143,7 @@ def plan(docs: DataFrame, scratch: Scratch, shards: int = 8, seed: int = 7, weig
     dealt = units.join(shares, "mx_key").withColumn("shard", F.expr("cast(size(filter(upto, x -> x < place)) as int)"))
     dealt = dealt.groupBy("mx_key", "block").agg(F.sort_array(F.collect_list(F.struct("copy", "shard"))).alias("dealt"))
     out = blocks.join(dealt, ["mx_key", "block"], "left").select("mx_key", "block", "source_size", "target", "passes", "over", "cut_range", "cut", F.coalesce(F.col("dealt.shard"), F.expr("cast(array() as array<int>)")).alias("dealt"))
-    return rows, scratch.save(out, "plan"), bits, block_bits
+    return rows, scratch.save(out, "plan", few=True), bits, block_bits
 
 
 def assign(rows: DataFrame, table: DataFrame, bits: int, block_bits: int) -> DataFrame:

@@ -217,9 +217,9 @@ def top_products(vectors: DataFrame, every: int = 100, k: int = 10, scale: int =
     trees = scratch.save(rows.repartition(n_trees, F.xxhash64("id", "vector")).select("id", "vector").mapInArrow(plant, schema), "trees")
     queries = rows.where(F.pmod(F.col("id"), F.lit(every)) == 0)
     n_blocks = max(1, math.ceil(number / every / QUERY_BLOCK))
-    blocks = scratch.save(queries.repartition(n_blocks).select("id", "vector").mapInArrow(lay, schema), "queries")
+    blocks = scratch.save(queries.repartition(n_blocks).select("id", "vector").mapInArrow(lay, schema), "queries", few=True)
     shares = trees.withColumn("share", F.pmod(F.xxhash64("path"), F.lit(min(n_trees, TREE_TASKS)))).groupBy("share", "dim").agg(F.sort_array(F.collect_list("path")).alias("trees"))
-    pairs = scratch.save(shares.join(blocks.select("dim", F.col("path").alias("block")), "dim").select("trees", "block"), "pairs")
+    pairs = scratch.save(shares.join(blocks.select("dim", F.col("path").alias("block")), "dim").select("trees", "block"), "pairs", few=True)
 
     def search(batches):
         for batch in batches:

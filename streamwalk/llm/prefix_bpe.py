@@ -18,10 +18,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.files import read_whole
-from .common import short_batches
+from .common import short_batches, worker_state
 
 #: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 600_000
+CACHE_PIECES = 450_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -214,14 +214,9 @@ class EditableText:
         return self.encoder.walk_back(self.ends)
 
 
-_WORKER: dict[tuple[str, str], tuple] = {}
-
-
 def _worker(path: str, pattern: str):
     """Encoder, splitter and piece caches of this Python worker, kept from task to task."""
-    if (path, pattern) not in _WORKER:
-        _WORKER[path, pattern] = (PrefixEncoder(load_ranks(path)), splitter(pattern), {}, {})
-    return _WORKER[path, pattern]
+    return worker_state(("prefix_bpe", path, pattern), lambda: (PrefixEncoder(load_ranks(path)), splitter(pattern), {}, {}))
 
 
 def encode_texts(texts: list[str], path: str, pattern: str) -> tuple[list[str], list[bytes]]:

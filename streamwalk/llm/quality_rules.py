@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.scratch import Scratch
-from .common import raw_texts, short_batches
+from .common import fresh_worker, raw_texts, short_batches
 
 #: Characters counted as symbols (fixed value).
 SYMBOLS = b"#*$%&|<>"
@@ -85,6 +85,7 @@ def measure(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     picked = docs.select("text", F.col("doc_id").cast("long").alias("doc_id"), F.to_json(F.struct("lang", "source")).alias("cell"), F.to_json(F.struct("lang")).alias("pool"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(carry)])
 
     def run(batches):
+        fresh_worker()
         for batch in batches:
             counts = np.array([text_counts(raw) for raw in raw_texts(batch.column(0))], dtype=np.int64).reshape(-1, 8)
             x = transformed(counts.astype(float))
@@ -152,7 +153,7 @@ def fit(measured: DataFrame, scratch: Scratch) -> DataFrame:
     few = F.col("n") < LEAST_ROWS
     pools = sizes.where(few).groupBy("pool").agg(F.sum("n").alias("pooled"))
     to = F.when(~few, F.col("cell")).when(F.col("pooled") >= LEAST_ROWS, F.concat(F.lit("pool "), "pool")).otherwise(F.lit("pool"))
-    small = scratch.save(sizes.join(pools, "pool", "left").select("cell", to.alias("to")), "cells")
+    small = scratch.save(sizes.join(pools, "pool", "left").select("cell", to.alias("to")), "cells", few=True)
     rows = rows.join(small, "cell").select(F.col("to").alias("cell"), *_X)
     # start: medians and quartiles from histograms of each statistic
     long = rows.select("cell", F.posexplode(F.array(*_X)).alias("k", "x")).select("cell", "k", F.floor(64 * F.col("x")).alias("bin")).groupBy("cell", "k", "bin").agg(F.count("*").alias("c"))
@@ -162,7 +163,7 @@ def fit(measured: DataFrame, scratch: Scratch) -> DataFrame:
     start = long.groupBy("cell", "k").agg(at(0.5).alias("mid"), (at(0.75) - at(0.25)).alias("wide"))
     start = start.groupBy("cell").agg(F.sort_array(F.collect_list(F.struct("k", "mid", "wide"))).alias("a"))
     diagonal = [F.lit(0.0) if i != j else 1 / (F.pow(F.col("a")[i]["wide"] / 1.349, 2) + LEAST_SD[i] ** 2) for i, j in _PAIRS]
-    estimate = scratch.save(start.select("cell", F.col("a.mid").alias("m"), F.array(*diagonal).alias("p")), "start")
+    estimate = scratch.save(start.select("cell", F.col("a.mid").alias("m"), F.array(*diagonal).alias("p")), "start", few=True)
     for step in range(STEPS + 1):
         far = rows.join(estimate, "cell").withColumn("d2", _distance())
         if step == STEPS:  # last: all rows that are near at the 97.5 % point, scaled by the median
@@ -170,12 +171,12 @@ def fit(measured: DataFrame, scratch: Scratch) -> DataFrame:
             near = far.join(_quantile_bins(far, 0.5), "cell").where(F.col("d2") <= chi_square_quantile(0.975, len(_X)) * F.greatest(scale, F.lit(0.05)))
         else:
             near = far.join(_quantile_bins(far, SHARE), "cell").where(_bin() <= F.col("at"))
-        estimate = scratch.save(_estimates(_moments(near)), "estimate")
+        estimate = scratch.save(_estimates(_moments(near)), "estimate", few=True)
     far = rows.join(estimate, "cell").withColumn("d2", _distance())
     scale = F.greatest(F.pow(2.0, (F.col("at") + 1) / 8) / chi_square_quantile(0.5, len(_X)), F.lit(1.0))
     sized = _quantile_bins(far, 0.5).join(rows.groupBy("cell").agg(F.count("*").alias("n")).where(F.col("n") >= LEAST_ROWS), "cell")
     final = estimate.join(sized, "cell").select("cell", "m", "p", (scale * chi_square_quantile(1 - TAIL, len(_X))).alias("cutoff"))
-    return scratch.save(small.join(final.withColumnRenamed("cell", "to"), "to").drop("to"), "final")
+    return scratch.save(small.join(final.withColumnRenamed("cell", "to"), "to").drop("to"), "final", few=True)
 
 
 def judge(measured: DataFrame, model: DataFrame) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from ..operators.components import connected_components
 from ..sources.scratch import Scratch
-from .common import raw_texts, short_batches, words_of
+from .common import fresh_worker, raw_texts, short_batches, words_of
 
 SEED = 42
 #: Cells up to this size are compared pair by pair; larger ones by growing components.
@@ -63,6 +63,7 @@ def fingerprints(docs: DataFrame, words: int = 3, carry: tuple[str, ...] = ("doc
     picked = docs.select("text", *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(carry)])
 
     def run(batches):
+        fresh_worker()
         for batch in batches:
             fps = np.array([fingerprint(shingle_hashes(raw, words)) for raw in raw_texts(batch.column(0))], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(fps.view(np.int64))], names=[*batch.schema.names[1:], "fp"])
@@ -172,9 +173,9 @@ def near_components(prints: DataFrame, scratch: Scratch, radius: int = 3) -> Dat
     so their number makes no pairs.  ``first`` is the least ``who`` that links reach.
     """
     nodes = scratch.save(prints.groupBy("fp").agg(F.min("who").alias("least"), F.count("*").alias("copies")), "nodes")
-    links = scratch.save(near_links(nodes.select("fp"), radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links")
-    labels = scratch.save(connected_components(links, scratch).select(F.col("node").alias("fp"), "label"), "labels")
-    linked = scratch.save(nodes.join(labels, "fp"), "linked")
+    links = scratch.save(near_links(nodes.select("fp"), radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links", few=True)
+    labels = scratch.save(connected_components(links, scratch).select(F.col("node").alias("fp"), "label"), "labels", few=True)
+    linked = scratch.save(nodes.join(labels, "fp"), "linked", few=True)
     least = linked.groupBy("label").agg(F.min("least").alias("first"), F.sum("copies").alias("members"))
     grouped = linked.join(least, "label").select("fp", "first", "members")
     alone = nodes.join(labels, "fp", "left_anti").select("fp", F.col("least").alias("first"), F.col("copies").alias("members"))

@@ -29,12 +29,12 @@ from pyspark.sql import types as T
 
 from ..sources.files import open_input, write_whole
 from ..sources.scratch import Scratch
-from .common import raw_texts, short_batches, words_of
+from .common import fresh_worker, raw_texts, short_batches, words_of
 
 #: Text bytes of a block, windows of a range, suffixes of a group: what one task holds.
-BLOCK_BYTES = 12_000_000
-RANGE_WINDOWS = 2_000_000
-GROUP_SUFFIXES = 1_000_000
+BLOCK_BYTES = 6_000_000
+RANGE_WINDOWS = 1_000_000
+GROUP_SUFFIXES = 500_000
 #: Suffixes sampled to place the prefixes; this bounds what the driver sees and only moves boundaries.
 SAMPLED = 1 << 16
 MOST_TASKS = 20_000
@@ -268,6 +268,7 @@ class RepeatedPassages:
         self.bits = bits
 
         def deal_hashes(batches):
+            fresh_worker()
             for batch in batches:
                 for path in batch.column(0).to_pylist():
                     block = open_block(path)
@@ -283,6 +284,7 @@ class RepeatedPassages:
                     yield pa.RecordBatch.from_pydict({"range": pa.array([ranges], pa.int32()), "block": [path], "gaps": [block.keys(drawn).tobytes()], "twice": [b""]})
 
         def mark(batches):
+            fresh_worker()
             for key, rows in _by_key(batches, 0):
                 if key == ranges:
                     sample = b"".join(r[2] for r in rows)
@@ -308,6 +310,7 @@ class RepeatedPassages:
         bounds_bytes = self.bounds
 
         def deal_suffixes(batches):
+            fresh_worker()
             for path, rows in _by_key(batches, 0):
                 block = open_block(path)
                 _, _, _, at, h, least = block.candidates(bits, _bits(rows, 0))
@@ -321,6 +324,7 @@ class RepeatedPassages:
                         })
 
         def decide(batches):
+            fresh_worker()
             for key, rows in _by_key(batches, 0):
                 sizes = [len(r[3]) // 4 for r in rows]
                 full = np.zeros((sum(sizes), -(-(2 * window + 4) // 8) * 8), np.uint8)
@@ -348,6 +352,7 @@ class RepeatedPassages:
         bits, bounds, window, open_block = self.bits, self.bounds, self.window, _opener(self.window, self.id_column, self.text_column)
 
         def run(batches):
+            fresh_worker()
             for path, rows in _by_key(batches, 0):
                 block = open_block(path)
                 at, ids, number, one, _, least = block.candidates(bits, _bits(rows, 0))

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from ..sources.files import open_input, write_whole
 from ..sources.scratch import Scratch
-from .common import short_batches
+from .common import short_batches, worker_state
 from .prefix_bpe import UNSETTLED, splitter
 
 # Fixed values of the seekable format.
@@ -32,23 +32,25 @@ CHECKSUMS = 0x80
 INDEX_FRAME = 0x184D2A50
 #: Distinct pieces kept by a Python worker between batches.
 CACHE_PIECES = 300_000
-_WORKER: dict[tuple[str, str], tuple] = {}
 
 
-def _worker(path: str, pattern: str):
-    if (path, pattern) not in _WORKER:
-        import os
-        import re
+def _load(path: str, pattern: str) -> tuple:
+    import os
+    import re
 
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
+    from tokenizers import Tokenizer
 
-        tokenizer = Tokenizer.from_file(path)
-        tokenizer.encode_special_tokens = True
-        if json.loads(tokenizer.pre_tokenizer.__getstate__())["type"] != "ByteLevel" or tokenizer.normalizer is not None:
-            raise ValueError(f"{path}: only byte-level tokenizers without a normaliser are encoded by piece")
-        _WORKER[path, pattern] = (tokenizer, splitter(pattern), re.compile(f"[^\\x00-{chr(UNSETTLED - 1)}]").search, {})
-    return _WORKER[path, pattern]
+    tokenizer = Tokenizer.from_file(path)
+    tokenizer.encode_special_tokens = True
+    if json.loads(tokenizer.pre_tokenizer.__getstate__())["type"] != "ByteLevel" or tokenizer.normalizer is not None:
+        raise ValueError(f"{path}: only byte-level tokenizers without a normaliser are encoded by piece")
+    return (tokenizer, splitter(pattern), re.compile(f"[^\\x00-{chr(UNSETTLED - 1)}]").search, {})
+
+
+def _worker(path: str, pattern: str) -> tuple:
+    """Tokenizer, splitter and piece caches of this Python worker, kept from task to task."""
+    return worker_state(("token_files", path, pattern), lambda: _load(path, pattern))
 
 
 @lru_cache

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import short_batches
+from .common import short_batches, worker_state
 
 DECAY, SPAN = 0.6, 8
 #: Bound of the training sample: labelled texts of each class, taken in hashed order.
@@ -263,9 +263,6 @@ def training_texts(docs: DataFrame, labels: DataFrame, most: int = TRAIN_TEXTS)
     return [k[1] or "" for k in order], [found[k] for k in order], counts.get(1, 0) / max(1, sum(counts.values()))
 
 
-_WORKER: dict[int, dict] = {}
-
-
 def score_texts(docs: DataFrame, model: Model) -> DataFrame:
     """doc_id, held_out, score, predicted, worst (the machine's value of the worst word) of every row.
 
@@ -276,7 +273,7 @@ def score_texts(docs: DataFrame, model: Model) -> DataFrame:
     token = hash((model.bias, model.slope, model.centre, float(model.weights.sum())))
 
     def run(batches):
-        known = _WORKER.setdefault(token, {})
+        known = worker_state(("toxicity", token), dict)
         for batch in batches:
             texts = [words_of(t or "") for t in batch.column(2).to_pylist()]
             if len(known) > CACHE_WORDS:
