@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from .functions.coins import coin, coin_sql, is_anchor, register, threshold
 from .sources.graphs import BUILDERS, graph
 from .sources.tables import event_values, load, page_links, read_edges, write_bucketed, write_edges
-from .walk_queries import real
+from .walk_queries import edges_sql, real
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
