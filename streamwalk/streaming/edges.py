@@ -9,16 +9,18 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from ..functions.coins import coin_py, is_anchor
 from ..sources.scratch import Scratch
 
-EVENTS = T.StructType.fromDDL("event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string")
-#: Numbers of the event types, as nodes.
-TYPE_NODE = F.abs(F.xxhash64("event_type")) % 1000 + 1_000_000
+EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
+
+
+def type_node() -> Column:
+    """Number of the event type, as a node."""
+    return F.abs(F.xxhash64("event_type")) % 1000 + 1_000_000
 
 
 def stream_events(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) -> DataFrame:
@@ -27,7 +29,7 @@ def stream_events(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) ->
 
 def stream_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     """src (user), dst (type node), ts."""
-    return stream_events(spark, sf_dir).select(F.col("user_id").alias("src"), TYPE_NODE.alias("dst"), F.col("ts").cast("timestamp").alias("ts"), "event_id", "event_type")
+    return stream_events(spark, sf_dir).select(F.col("user_id").alias("src"), type_node().alias("dst"), F.col("ts").cast("timestamp").alias("ts"), "event_id", "event_type")
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:

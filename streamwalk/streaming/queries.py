@@ -61,7 +61,7 @@ def stream_windows_session(spark, sf):
 def stream_reservoir_valid(spark, sf):
     """Every kept draw is an edge of its node, and each node has all its draws."""
     kept = E.drained(E.reservoirs(E.stream_edges(spark, sf), 4), "update")
-    batch = spark.read.parquet(f"{sf}/events.parquet").select(F.col("user_id").alias("node"), E.TYPE_NODE.alias("dst")).distinct()
+    batch = spark.read.parquet(f"{sf}/events.parquet").select(F.col("user_id").alias("node"), E.type_node().alias("dst")).distinct()
     bad = kept.join(batch, ["node", "dst"], "left_anti").count() + abs(kept.count() - 4 * batch.select("node").distinct().count())
     return spark.createDataFrame([(bad,)], "violations long")
 
