@@ -21,7 +21,7 @@ from ..sources.files import read_whole
 from .common import short_batches, worker_state
 
 #: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 450_000
+CACHE_PIECES = 900_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
