@@ -60,7 +60,12 @@ def splitter(pattern: str):
     if r"\p" in short or r"\P" in short:
         return full.findall
     quick, unsettled = re.compile(short).findall, re.compile(f"[^\x00-{chr(UNSETTLED - 1)}]").search
-    return lambda text: full.findall(text) if unsettled(text) else quick(text)
+
+    def cut(text: str) -> list[str]:
+        return full.findall(text) if unsettled(text) else quick(text)
+
+    cut.settled = quick  # for texts known to lie below UNSETTLED
+    return cut
 
 
 class PrefixEncoder:

@@ -31,7 +31,7 @@ CHECKSUMS = 0x80
 #: Skippable frame used for the document index.
 INDEX_FRAME = 0x184D2A50
 #: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 300_000
+CACHE_PIECES = 400_000
 
 
 def _load(path: str, pattern: str) -> tuple:
@@ -91,8 +91,8 @@ def encode_texts(texts: list[str], path: str, pattern: str, width: str) -> list[
     cache = caches[width]
     if len(cache) > CACHE_PIECES:
         cache.clear()
-    of = cache.__getitem__
-    return [cache.pack(tokenizer.encode(t, add_special_tokens=False).ids) if unsettled(t) else b"".join(map(of, split(t))) for t in texts]
+    of, cut = cache.__getitem__, getattr(split, "settled", split)
+    return [cache.pack(tokenizer.encode(t, add_special_tokens=False).ids) if unsettled(t) else b"".join(map(of, cut(t))) for t in texts]
 
 
 def file_chunks(documents, width: str, level: int = 3):
@@ -188,7 +188,8 @@ def write_token_files(docs: DataFrame, scratch: Scratch, tokenizer_path: str, pa
             path = write_whole(folder, f"tokens-{part:06d}", file_chunks(chain([first], stream), width))
             yield pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "path": [path], "n_docs": pa.array([total[0]], pa.int64()), "n_tokens": pa.array([total[1]], pa.int64())})
 
-    return scratch.save(ordered.select("doc_id", "text").mapInArrow(run, "part int, path string, n_docs long, n_tokens long"), "manifest")
+    written = ordered.select("doc_id", "text").mapInArrow(run, "part int, path string, n_docs long, n_tokens long")
+    return scratch.save(written.repartition(1), "manifest")  # a row per file: one small table, not one per partition
 
 
 def read_token_files(manifest: DataFrame, rows: int = 1024) -> DataFrame:
