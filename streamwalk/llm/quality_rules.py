@@ -21,8 +21,9 @@ from .common import fresh_worker, raw_texts, short_batches
 
 #: Characters counted as symbols (fixed value).
 SYMBOLS = b"#*$%&|<>"
-#: Names of the transformed statistics, and the least standard deviation each is given: differences
-#: below it are no evidence, and statistics that are zero nearly everywhere keep a scale.
+#: Names of the transformed statistics, and the least standard deviation each is given.  The search
+#: adds its square to the variance, so that every step can be inverted; the verdict takes it only in
+#: place of a smaller one, so that statistics that are zero nearly everywhere keep a scale.
 STATISTICS = ("log_words", "log_word_length", "symbol_rate", "mark_rate", "upper_rate", "dup_line_share", "repeat_share")
 LEAST_SD = (0.5, 0.1, 0.35, 0.35, 0.35, 0.35, 0.35)
 SHARE = 0.75
@@ -30,8 +31,10 @@ STEPS = 3
 #: Smaller groups of a language are pooled, and pools below it again over all languages; what is
 #: still below it gets no outlier verdict.
 LEAST_ROWS = 100
-#: Chance of a larger distance for a row of a normal group.
-TAIL = 1e-11
+#: Rows of a normal group that are expected beyond the cutoff, whatever the group's size.
+BEYOND = 0.1
+#: The median of the distances scales the cutoff down to this at most, so that copies of one text don't.
+LEAST_SCALE = 0.5
 
 _BLANKS, _MARKS = [9, 10, 11, 12, 13, 32], list(b"!?\"'()[]{}/\\=+_~^`@-:;")
 
@@ -97,11 +100,11 @@ def measure(docs: DataFrame, carry: tuple[str, ...] = ()) -> DataFrame:
     return picked.mapInArrow(run, ", ".join(schema)).withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
 
 
-def _distance() -> Column:
-    """Squared Mahalanobis distance from columns x, m (centre) and p (precision, upper triangle)."""
+def _distance(precision: str = "p") -> Column:
+    """Squared Mahalanobis distance from columns x, m (centre) and p or f (precision, upper triangle)."""
     total = F.lit(0.0)
     for k, (i, j) in enumerate(_PAIRS):
-        term = (F.col(_X[i]) - F.col("m")[i]) * (F.col(_X[j]) - F.col("m")[j]) * F.col("p")[k]
+        term = (F.col(_X[i]) - F.col("m")[i]) * (F.col(_X[j]) - F.col("m")[j]) * F.col(precision)[k]
         total = total + (term if i == j else 2 * term)
     return F.greatest(total, F.lit(0.0))
 
@@ -112,24 +115,49 @@ def _bin() -> Column:
 
 
 def _estimates(moments: DataFrame) -> DataFrame:
-    """Centre and precision of each group from its count, sums and sums of products."""
+    """Centre of each group from its count, sums and sums of products; its precision p for the search
+    and f for the verdict, and the number of statistics whose variance is above the floor."""
     floor = np.square(np.array(LEAST_SD))
 
     def run(batches):
         for batch in batches:
             rows = batch.to_pydict()
-            centre, precision = [], []
+            centre, precision, verdict, free = [], [], [], []
             for n, s, q in zip(rows["n"], rows["s"], rows["q"]):
                 m, c = np.array(s) / n, np.zeros((len(_X), len(_X)))
                 for (i, j), v in zip(_PAIRS, q):
                     c[i, j] = c[j, i] = v / n - m[i] * m[j]
-                c[np.diag_indices(len(_X))] = np.maximum(np.diag(c), 0) + floor
+                variance, diagonal = np.maximum(np.diag(c), 0), np.diag_indices(len(_X))
+                c[diagonal] = variance + floor
                 p = np.linalg.inv(c)
+                c[diagonal] = np.maximum(variance, floor)
+                f = np.linalg.pinv(c, hermitian=True)
                 centre.append(m.tolist())
                 precision.append([float(p[i, j]) for i, j in _PAIRS])
-            yield pa.RecordBatch.from_pydict({"cell": batch.column(0), "m": pa.array(centre, pa.list_(pa.float64())), "p": pa.array(precision, pa.list_(pa.float64()))})
+                verdict.append([float(f[i, j]) for i, j in _PAIRS])
+                free.append(int((variance >= floor).sum()))
+            lists = {k: pa.array(v, pa.list_(pa.float64())) for k, v in (("m", centre), ("p", precision), ("f", verdict))}
+            yield pa.RecordBatch.from_pydict({"cell": batch.column(0), **lists, "free": pa.array(free, pa.int32())})
 
-    return moments.select("cell", "n", "s", "q").mapInArrow(run, "cell string, m array<double>, p array<double>")
+    return moments.select("cell", "n", "s", "q").mapInArrow(run, "cell string, m array<double>, p array<double>, f array<double>, free int")
+
+
+def cutoff(n: int, free: int, median: float) -> float:
+    """Bound on the distances of a group of n rows from its number of free statistics and the median distance."""
+    scale = max(median / chi_square_quantile(0.5, free), LEAST_SCALE) if free else 1.0
+    return scale * chi_square_quantile(1 - BEYOND / n, max(free, 1))
+
+
+def _cutoffs(sized: DataFrame) -> DataFrame:
+    """Adds the cutoff from columns n, free and at (bin of the median)."""
+
+    def run(batches):
+        for batch in batches:
+            r = batch.to_pydict()
+            found = [cutoff(n, free, 2 ** ((at + 0.5) / 8)) for n, free, at in zip(r["n"], r["free"], r["at"])]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(found, pa.float64())], names=["cell", "m", "p", "f", "cutoff"])
+
+    return sized.select("cell", "m", "p", "f", "n", "free", "at").mapInArrow(run, "cell string, m array<double>, p array<double>, f array<double>, cutoff double")
 
 
 def _moments(rows: DataFrame) -> DataFrame:
@@ -147,7 +175,7 @@ def _quantile_bins(distances: DataFrame, share: float) -> DataFrame:
 
 
 def fit(measured: DataFrame, scratch: Scratch) -> DataFrame:
-    """cell, m, p, cutoff: the estimate of each (lang, source), or of the pool its small group is in, over all rows that pass the base rules."""
+    """cell, m, p, f, cutoff: the estimate of each (lang, source), or of the pool its small group is in, over all rows that pass the base rules."""
     rows = measured.where("not base_failed").select("cell", "pool", *_X)
     sizes = rows.groupBy("cell", "pool").agg(F.count("*").alias("n"))
     few = F.col("n") < LEAST_ROWS
@@ -172,16 +200,15 @@ def fit(measured: DataFrame, scratch: Scratch) -> DataFrame:
         else:
             near = far.join(_quantile_bins(far, SHARE), "cell").where(_bin() <= F.col("at"))
         estimate = scratch.save(_estimates(_moments(near)), "estimate", few=True)
-    far = rows.join(estimate, "cell").withColumn("d2", _distance())
-    scale = F.greatest(F.pow(2.0, (F.col("at") + 1) / 8) / chi_square_quantile(0.5, len(_X)), F.lit(1.0))
+    far = rows.join(estimate, "cell").withColumn("d2", _distance("f"))
     sized = _quantile_bins(far, 0.5).join(rows.groupBy("cell").agg(F.count("*").alias("n")).where(F.col("n") >= LEAST_ROWS), "cell")
-    final = estimate.join(sized, "cell").select("cell", "m", "p", (scale * chi_square_quantile(1 - TAIL, len(_X))).alias("cutoff"))
+    final = _cutoffs(estimate.join(sized, "cell"))
     return scratch.save(small.join(final.withColumnRenamed("cell", "to"), "to").drop("to"), "final", few=True)
 
 
 def judge(measured: DataFrame, model: DataFrame) -> DataFrame:
     """Adds ``distance`` (null without a verdict) and ``kept``."""
-    far = measured.join(model, "cell", "left").withColumn("distance", F.when(F.col("m").isNotNull() & ~F.col("base_failed"), _distance()))
+    far = measured.join(model, "cell", "left").withColumn("distance", F.when(F.col("m").isNotNull() & ~F.col("base_failed"), _distance("f")))
     return far.withColumn("kept", ~F.col("base_failed") & ~F.coalesce(F.col("distance") > F.col("cutoff"), F.lit(False)))
 
 

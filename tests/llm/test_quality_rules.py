@@ -103,3 +103,26 @@ def test_chi_square_quantile():
 def test_empty_table(spark):
     empty = spark.createDataFrame([], SCHEMA)
     assert Q.quality(empty).collect() == [] and Q.keep_good(empty).collect() == []
+
+
+def test_moderate_junk_goes(spark):
+    """Symbols at 0.8 a word and texts with half of their lines repeated, which the 8.4-sigma cutoff kept."""
+    rng = random.Random(8)
+    rows = []
+    for i in range(1200):
+        lines = [" ".join("".join(rng.choice("abcdeghi") for _ in range(rng.randrange(2, 9))) for _ in range(9)) for _ in range(rng.randrange(8, 20))]
+        if i % 100 == 5:  # 0.8 symbols per word
+            lines = [" ".join(w + "#" * (k % 5 != 0) for k, w in enumerate(x.split())) for x in lines]
+        if i % 100 == 6:  # half of the lines are repeats, the rest is long, so that the base rule passes
+            lines = [x + " " + " ".join("%s%d" % (rng.choice("abcd"), rng.randrange(10**6)) for _ in range(9)) for x in lines] + ["on we go"] * len(lines)
+        rows.append((i, "\n".join(lines), rng.choice(["en", "fr"]), "s", ""))
+    got = {r.doc_id: r for r in Q.quality(spark.createDataFrame(rows, SCHEMA)).collect()}
+    junk = [r for i, r in got.items() if i % 100 in (5, 6)]
+    assert len(junk) == 24 and not any(r.base_failed or r.kept for r in junk)
+    assert sum(not r.kept for i, r in got.items() if i % 100 not in (5, 6)) <= 6  # under half a percent
+
+
+def test_cutoff_corrects_both_ways():
+    usual = Q.chi_square_quantile(0.5, 7)
+    assert Q.cutoff(1000, 7, 0.8 * usual) < Q.cutoff(1000, 7, usual) < Q.cutoff(1000, 7, 2 * usual)
+    assert Q.cutoff(1000, 2, Q.chi_square_quantile(0.5, 2)) < Q.cutoff(1000, 7, usual) < 40 and Q.cutoff(10, 0, 0.0) > 0
