@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions.coins import coin_sql, threshold
+from ..functions.coins import coin_sql, is_anchor, threshold
 from . import edges as E
 
 QUERIES: dict = {}
@@ -78,6 +78,13 @@ def stream_static_join(spark, sf):
     return E.drained(E.with_anchor_table(E.stream_edges(spark, sf), anchors)).select("event_id")
 
 
+@query(f"SELECT event_id FROM events WHERE {coin_sql(1, 'anchor', node='user_id')} < {threshold(0.3)}")
+def stream_static_join_anchors(spark, sf):
+    """Hashed anchors as the static table."""
+    anchors = spark.read.parquet(f"{sf}/events.parquet").where(is_anchor(F.col("user_id"), 0.3, 1)).select(F.col("user_id").alias("node")).distinct()
+    return E.drained(E.with_anchor_table(E.stream_edges(spark, sf), anchors)).select("event_id")
+
+
 @query("SELECT p.event_id AS event, c.event_id AS earlier FROM events p JOIN events c ON p.user_id = c.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 1 HOUR")
 def stream_interval_join(spark, sf):
     return E.drained(E.clicks_before(E.stream_edges(spark, sf), "purchase", "click"))
