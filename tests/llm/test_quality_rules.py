@@ -58,42 +58,62 @@ def test_outliers_go_and_others_stay(spark):
     assert again == {i: (r.kept, round(r.distance, 9) if r.distance is not None else None) for i, r in got.items()}
 
 
-def test_estimate_equals_plain_concentration(spark):
-    """Steps on one group against the same steps in numpy."""
+def plain_search(x, rng, starts=300):
+    """Least determinant over many random starts of concentration steps with exact subsets."""
+    h, floor, best = int(np.ceil(Q.SHARE * len(x))), np.square(Q.LEAST_SD), np.inf
+
+    def estimate(rows):
+        c = np.cov(rows.T, bias=True)
+        np.fill_diagonal(c, np.maximum(np.diag(c), floor))
+        return rows.mean(axis=0), c
+
+    for _ in range(starts):
+        m, c = estimate(x[rng.choice(len(x), 12, replace=False)])
+        least = np.inf
+        for _ in range(50):
+            d = np.einsum("ij,jk,ik->i", x - m, np.linalg.pinv(c), x - m)
+            m, c = estimate(x[np.argsort(d, kind="stable")[:h]])
+            now = np.linalg.slogdet(c)[1]
+            if now > least - 1e-6:
+                break
+            least = now
+        best = min(best, least)
+    return best
+
+
+def test_search_reaches_the_least_determinant_of_many_random_starts(spark):
+    from pyspark.sql import functions as F
+
     from streamwalk.sources.scratch import Scratch
 
-    rows = [(i, t, "en", "one", "") for i, t, *_ in corpus(n=400)]
+    rng, groups, rows = np.random.default_rng(3), {}, []
+    for k, n in enumerate((40, 150, 600)):
+        mixing = rng.normal(size=(7, 7))
+        x = rng.normal(size=(n, 7)) @ mixing + 5
+        x[: n // 6] = rng.normal(size=(n // 6, 7)) * 0.3 + 5 + rng.normal(size=7) * 25  # a tight cluster apart
+        groups[f"g{k}"] = x
+        rows += [(f"g{k}", *map(float, r)) for r in x]
+    df = spark.createDataFrame(rows, "g string, " + ", ".join(f"x{i} double" for i in range(7))).repartition(3)
     scratch = Scratch(spark, "t")
-    measured = scratch.save(Q.measure(spark.createDataFrame(rows, SCHEMA)), "m")
-    model = Q.fit(measured, scratch).first()
-    x = np.array([[r[f"x{i}"] for i in range(7)] for r in measured.where("not base_failed").collect()])
-    d, floor = 7, np.square(Q.LEAST_SD)
-
-    def distances(m, p):
-        return np.maximum(np.einsum("ij,jk,ik->i", x - m, p, x - m), 0)
-
-    def bins(d2):
-        return np.floor(8 * np.log2(d2 + 1e-6))
-
-    def point(d2, share):
-        b = np.sort(bins(d2))
-        return b[int(np.ceil(share * len(b))) - 1]
-
-    at = lambda k, share: np.sort(np.floor(64 * x[:, k]))[int(np.ceil(share * len(x) - 1e-9)) - 1] / 64
-    m = np.array([at(k, 0.5) + 1 / 128 for k in range(d)])
-    p = np.diag([1 / (((at(k, 0.75) - at(k, 0.25)) / 1.349) ** 2 + floor[k]) for k in range(d)])
-    for step in range(Q.STEPS + 1):
-        d2 = distances(m, p)
-        if step == Q.STEPS:
-            near = d2 <= Q.chi_square_quantile(0.975, d) * max(2 ** ((point(d2, 0.5) + 0.5) / 8) / Q.chi_square_quantile(0.5, d), 0.05)
-        else:
-            near = bins(d2) <= point(d2, Q.SHARE)
-        m = x[near].mean(axis=0)
-        c = np.cov(x[near].T, bias=True)
-        c[np.diag_indices(d)] += floor
-        p = np.linalg.inv(c)
-    assert np.allclose(model.m, m, atol=1e-8)
-    assert np.allclose(model.p, [p[i, j] for i, j in Q._PAIRS], rtol=1e-5, atol=1e-6)
+    got = {r.g: r for r in Q.least_determinant(df, scratch).collect()}
+    for g, x in groups.items():
+        r = got[g]
+        m, p = np.array(r.m), np.zeros((7, 7))
+        for (i, j), v in zip(Q._PAIRS, r.p):
+            p[i, j] = p[j, i] = v
+        # three starts miss a little of what 300 random ones find among 40 rows in seven dimensions
+        assert r.logdet <= plain_search(x, rng) + (0.25 if len(x) == 40 else 0.1), g
+        out = np.einsum("ij,jk,ik->i", x[: len(x) // 6] - m, p, x[: len(x) // 6] - m)
+        assert out.min() > Q.chi_square_quantile(0.999, 7)
+
+
+def test_a_lone_source_is_judged_like_the_others(spark):
+    rows = corpus(n=800)
+    good, bad = next(r for r in rows if r[0] % 40 == 1 and r[2] == "en" and len(r[1].split()) > 80), next(r for r in rows if r[0] % 40 == 7 and len(r[1].split()) > 80)
+    rows += [(5000, good[1], "en", "lone good", ""), (5001, bad[1], "en", "lone bad", ""), (5002, bad[1], "xx", "lone tongue", "")]
+    got = {r.doc_id: r for r in Q.quality(spark.createDataFrame(rows, SCHEMA)).collect()}
+    assert got[5000].kept and not got[5001].kept and not got[5002].kept
+    assert got[5000].group_rows == 1 and all(r.base_failed or r.distance is not None for r in got.values())
 
 
 def test_chi_square_quantile():
