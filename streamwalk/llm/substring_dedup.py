@@ -3,22 +3,30 @@
 1. Documents are written to block files of bounded size; later steps read blocks, not the input.
 2. A suffix can only reach an internal node of depth ``window`` if its first ``window`` words stand
    elsewhere too.  Each block deals the sorted hashes of its windows, as gaps, to hash ranges; a
-   range marks those that two blocks hold or that one block holds twice.  Only marked suffixes go on.
-3. Each block keeps one suffix per distinct window with its least doc_id, and deals them to groups.
-   Groups are bounded by prefixes, as long as needed to part neighbouring samples, so that frequent
-   beginnings get long prefixes; the number of groups makes a group fit in memory.
-4. A group sorts its suffixes, which is the subtree's leaf order; runs that agree to the full depth
-   are its deep internal nodes.  A node's least doc_id decides its leaves.
-5. Each block reads the verdicts on its suffixes and cuts the covered words.
-
-Words enter as 64-bit hashes.  A subtree compares 16 bits of each word and 32 of the whole window:
-240 bits for 13 words.  No step holds more than a block, a range or a group; a passage in very many
-documents has one suffix per block.
+   range marks those that two blocks hold or that one block holds twice.
+3. Marked windows tell their ranges which word stands before them.  A window with more than one word
+   before it (or a text's beginning) is where a maximal repeat can begin: a start.  Windows with one
+   of ``ANCHORS`` hashes are starts too, which keeps what hangs on a start short.  Being a start is a
+   property of the window's words, so all places of a passage have the same starts.
+4. A suffix is kept for each start, up to the windows before the next start: what two places have in
+   common from a start on is in both suffixes, and every shared window hangs on a start that is
+   shared too.  A block keeps one of equal suffixes with its least doc_id.  Suffixes go to groups that
+   are bounded by prefixes, as long as needed to part neighbouring samples, so that frequent beginnings
+   get long prefixes; the number of groups makes a group fit in memory.
+5. A group sorts the words of its suffixes, which is the subtree's leaf order; common prefixes of
+   neighbours are its internal nodes.  Walking them, each leaf finds the deepest node, ``window`` words
+   or more, that holds a document of smaller doc_id: so many words of it are repeats.
+6. Each block reads the depths of its suffixes and cuts the covered words.
+
+Hashes (64 bits, keyed) only choose which suffixes meet; subtrees compare the words themselves.  No
+step holds more than a block, a range or a group; a passage in very many documents has one suffix
+per block and continuation.
 """
 
 from __future__ import annotations
 
 import hashlib
+from bisect import bisect_right
 
 import numpy as np
 import pyarrow as pa
@@ -31,31 +39,22 @@ from ..sources.files import open_input, write_whole
 from ..sources.scratch import Scratch
 from .common import fresh_worker, raw_texts, short_batches, words_of
 
-#: Text bytes of a block, windows of a range, suffixes of a group: what one task holds.
+#: Text bytes of a block, windows of a range, suffix bytes of a group: what one task holds.
 BLOCK_BYTES = 6_000_000
 RANGE_WINDOWS = 1_000_000
-GROUP_SUFFIXES = 500_000
-#: Suffixes sampled to place the prefixes; this bounds what the driver sees and only moves boundaries.
-SAMPLED = 1 << 16
+GROUP_BYTES = 12_000_000
+#: One window in so many is a start by its hash.
+ANCHORS = 64
+#: Windows sampled to place the prefixes; this bounds what the driver sees and only moves boundaries.
+SAMPLED = 1 << 15
 MOST_TASKS = 20_000
 #: Stands for a null doc_id: no document is smaller because of it.
 NO_ID = np.iinfo(np.int64).max
+#: Words whose hashes a block remembers, and the longest of them.
+KNOWN_WORDS, LONG_WORD = 1_000_000, 64
 
-_BASE, _STEP = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-_BLANK = np.zeros(256, bool)
-_BLANK[[9, 10, 11, 12, 13, 32]] = True
-_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
-
-
-def _powers(n: int):
-    """Powers of the base and of its inverse modulo 2**64."""
-    if len(_POWERS[0]) < n:
-        inverse = np.uint64(pow(int(_BASE), -1, 1 << 64))
-        for k, b in enumerate((_BASE, inverse)):
-            grown = np.full(n, b)
-            grown[0] = 1
-            _POWERS[k] = np.cumprod(grown, dtype=np.uint64)
-    return _POWERS
+_STEP = np.uint64(0xD6E8FEB86659FD93)
+_KEY = b"streamwalk passages"
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -64,27 +63,21 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def hash_words(raws: list[bytes], chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+class WordHashes(dict):
+    """Keyed 64-bit hash of each word asked for."""
+
+    def __missing__(self, word: bytes) -> int:
+        found = int.from_bytes(hashlib.blake2b(word, digest_size=8, key=_KEY).digest(), "little")
+        if len(word) <= LONG_WORD and len(self) < KNOWN_WORDS:
+            self[word] = found
+        return found
+
+
+def hash_words(raws: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of all words of the texts, in order, and the number of words of each text."""
-    hashes, counts, at = [], [], 0
-    while at < len(raws):
-        end, size = at, 0
-        while end < len(raws) and (end == at or size + len(raws[end]) < chunk):
-            size += len(raws[end]) + 1
-            end += 1
-        flat = np.frombuffer(b" " + b" ".join(raws[at:end]) + b" ", np.uint8)
-        blank = _BLANK[flat]
-        edge = np.flatnonzero(blank[1:] != blank[:-1]) + 1
-        starts, stops = edge[::2], edge[1::2]
-        up, down = _powers(1 << (len(flat)).bit_length())
-        total = np.cumsum((flat.astype(np.uint64) + np.uint64(1)) * up[: len(flat)], dtype=np.uint64)
-        hashes.append(_mix((total[stops - 1] - total[starts - 1]) * down[starts]))
-        first = np.cumsum([1] + [len(r) + 1 for r in raws[at:end]])
-        counts.append(np.diff(np.searchsorted(starts, first)))
-        at = end
-    if not raws:
-        return np.empty(0, np.uint64), np.empty(0, np.int64)
-    return np.concatenate(hashes), np.concatenate(counts).astype(np.int64)
+    of = WordHashes().__getitem__
+    hashes = [np.fromiter(map(of, words), np.uint64, len(words)) for words in map(words_of, raws)]
+    return np.concatenate(hashes) if hashes else np.empty(0, np.uint64), np.array(list(map(len, hashes)), np.int64)
 
 
 def window_hashes(words: np.ndarray, counts: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
@@ -126,26 +119,86 @@ def unpack_gaps(blob: bytes) -> np.ndarray:
     return np.cumsum(gaps, dtype=np.uint64)
 
 
-def subtree(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Leaf order of the suffixes (rows of 32 bytes) and where its full-depth nodes begin."""
-    columns = np.ascontiguousarray(keys).view(">u8").astype(np.uint64)
-    order = np.lexsort(columns.T[::-1])
-    ranked = columns[order]
-    new = np.r_[True, (ranked[1:] != ranked[:-1]).any(axis=1)] if len(order) else np.empty(0, bool)
-    return order, np.flatnonzero(new)
-
-
-def prefixes(sample: np.ndarray, groups: int, window: int) -> np.ndarray:
-    """Lower bounds of groups 1, 2, ...: prefixes just long enough to differ from the sample before."""
-    sample = np.unique(sample)
-    cuts = np.unique(np.linspace(0, len(sample), groups + 1).astype(int)[1:-1]) if groups > 1 else []
+def common_words(a: bytes, b: bytes) -> int:
+    """Words that two suffixes have in common at the front; a blank ends each word."""
+    low, high = 0, min(len(a), len(b))
+    if a[:high] == b[:high]:
+        return a.count(b" ", 0, high)
+    while high - low > 1:  # a and b agree on low bytes and differ within high
+        mid = (low + high) // 2
+        if a[low:mid] == b[low:mid]:
+            low = mid
+        else:
+            high = mid
+    return a.count(b" ", 0, low)
+
+
+def deepest(leaves: list[tuple[bytes, int]], window: int) -> list[int]:
+    """For each leaf (suffix, doc_id), leaves sorted by suffix: the depth of the deepest internal node of
+    ``window`` words or more that holds a smaller doc_id, else 0."""
+    n = len(leaves)
+    apart = [0] + [common_words(leaves[i - 1][0], leaves[i][0]) for i in range(1, n)] + [0]
+    depth = [0] * n
+    for order, lag in ((range(n), 0), (range(n - 1, -1, -1), 1)):
+        nodes: list[list[int]] = []  # nodes open at this leaf: depth, least doc_id on the side walked
+        for i in order:
+            near = apart[i + lag]
+            least = NO_ID
+            while nodes and nodes[-1][0] >= near:
+                least = min(least, nodes.pop()[1])
+            if near >= window:
+                nodes.append([near, least])
+                own = leaves[i][1]
+                for d, smallest in reversed(nodes):
+                    if smallest < own:
+                        depth[i] = max(depth[i], d)
+                        break
+            nodes.append([1 << 60, leaves[i][1]])
+    return depth
+
+
+def maximal_repeats(leaves: list[tuple[bytes, int, int, int]], window: int):
+    """Internal nodes (suffix, depth, number, least doc_id) of ``window`` words or more whose places have
+    different words before them; leaves are (suffix, doc_id, number, word before or -1 for several)."""
+    open_: list[list] = []  # depth, number, least doc_id, word before
+    previous = b""
+    for i in range(len(leaves) + 1):
+        near = common_words(previous, leaves[i][0]) if 0 < i < len(leaves) else 0
+        held = None
+        while open_ and open_[-1][0] > near:
+            node = open_.pop()
+            if held:
+                node = _joined(node, held)
+            held = node
+            if window <= node[0] and node[1] > 1 and node[3] == -1:
+                yield previous, node[0], node[1], node[2]
+        if held:
+            if open_ and open_[-1][0] == near:
+                open_[-1] = _joined(open_[-1], held)
+            elif near:
+                open_.append([near, *held[1:]])
+        if i < len(leaves):
+            previous, doc, number, left = leaves[i]
+            length = previous.count(b" ")
+            if open_ and open_[-1][0] == length:
+                open_[-1] = _joined(open_[-1], [length, number, doc, left])
+            else:
+                open_.append([length, number, doc, left])
+
+
+def _joined(a: list, b: list) -> list:
+    return [a[0], a[1] + b[1], min(a[2], b[2]), a[3] if a[3] == b[3] else -1]
+
+
+def prefixes(sample: list[bytes], groups: int) -> list[bytes]:
+    """Lower bounds of groups 1, 2, ...: prefixes of whole words just long enough to differ from the sample before."""
+    sample = sorted(set(sample))
     out = []
-    for c in cuts:
+    for c in sorted({len(sample) * k // groups for k in range(1, groups)}):
         if 0 < c < len(sample):
-            a, b = (np.frombuffer(bytes(x).ljust(2 * window, b"\0"), ">u2") for x in (sample[c - 1], sample[c]))
-            deep = int(np.flatnonzero(a != b)[0]) + 1
-            out.append(b[:deep].tobytes())
-    return np.unique(np.array(out, dtype=f"S{2 * window}"))
+            deep = common_words(sample[c - 1], sample[c]) + 1
+            out.append(b" ".join(sample[c].split(b" ")[:deep]) + b" ")
+    return sorted(set(out))
 
 
 def tallied(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -167,30 +220,66 @@ class Block:
         ids = self.table.column(id_column).combine_chunks().cast(pa.int64())
         self.ids = ids.fill_null(NO_ID).to_numpy(zero_copy_only=False).astype(np.int64)
         self.words, self.counts = hash_words(self.raws)
+        self.base = np.cumsum(self.counts) - self.counts
         self.at, self.hashes = window_hashes(self.words, self.counts, window)
         self.doc_of = np.repeat(np.arange(len(self.counts)), self.counts)
-        self._codes = None
 
     def short(self, bits: int) -> np.ndarray:
         return self.hashes >> np.uint64(64 - bits)
 
-    def keys(self, at: np.ndarray) -> np.ndarray:
-        if self._codes is None:
-            self._codes = (self.words & np.uint64(0xFFFF)).astype(">u2")
-        return np.ascontiguousarray(self._codes[at[:, None] + np.arange(self.window)]).view(f"S{2 * self.window}").ravel()
-
-    def candidates(self, bits: int, marked: np.ndarray):
-        """Marked suffixes: windows' positions, the number of their distinct window, and per distinct
-        window a position, the hash and the least doc_id."""
+    def marked(self, bits: int, marks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rows of the marked windows in order of hash and place, and the number of each one's distinct window."""
         order, _, times = tallied(self.short(bits))
-        pick = np.sort(order[np.repeat(marked, times)])
+        pick = np.sort(order[np.repeat(marks, times)])
         pick = pick[np.argsort(self.hashes[pick], kind="stable")]
-        h, at = self.hashes[pick], self.at[pick]
-        first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]]) if len(h) else np.empty(0, np.int64)
-        number = np.repeat(np.arange(len(first)), np.diff(np.r_[first, len(h)]))
-        ids = self.ids[self.doc_of[at]] if len(at) else np.empty(0, np.int64)
-        least = np.minimum.reduceat(ids, first) if len(first) else np.empty(0, np.int64)
-        return at, ids, number, at[first], h[first], least
+        h = self.hashes[pick]
+        return pick, np.cumsum(np.r_[False, h[1:] != h[:-1]]) if len(h) else np.empty(0, np.int64)
+
+    def before(self, pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Hash of the word before each window, and whether there is none."""
+        at = self.at[pick]
+        begins = at == self.base[self.doc_of[at]] if len(at) else np.empty(0, bool)
+        return np.where(begins, np.uint64(0), self.words[at - 1]) if len(at) else np.empty(0, np.uint64), begins
+
+    def text(self, at: int, words: int) -> bytes:
+        """Words from a place on, a blank after each."""
+        doc = int(self.doc_of[at])
+        if self._split[0] != doc:
+            self._split = doc, words_of(self.raws[doc])
+        first = at - int(self.base[doc])
+        return b" ".join(self._split[1][first : first + words]) + b" "
+
+    _split = -1, []
+
+    def suffixes(self, bits: int, marks: np.ndarray, starts: np.ndarray, whole: bool = False):
+        """Places and lengths of the suffixes in order, the number of each one's text, and the texts.
+
+        ``starts`` flags distinct marked windows.  A suffix ends with the windows before the next start,
+        or, if ``whole``, with the last marked window of its run.
+        """
+        pick, number = self.marked(bits, marks)
+        is_start = starts[number] if len(pick) else np.empty(0, bool)
+        back = np.argsort(pick)
+        at, is_start = self.at[pick[back]], is_start[back]
+        if not len(at):
+            return at, at, at, [], pick
+        fresh = np.r_[True, (at[1:] != at[:-1] + 1) | (self.doc_of[at[1:]] != self.doc_of[at[:-1]])]
+        begin = np.flatnonzero(is_start | fresh)
+        if whole:
+            runs = np.r_[np.flatnonzero(fresh), len(at)]
+            end = runs[np.searchsorted(runs, begin, side="right")]
+        else:
+            end = np.r_[begin[1:], len(at)]
+        length = end - begin + self.window - 1
+        known: dict[bytes, int] = {}
+        which = np.fromiter((known.setdefault(self.text(int(p), int(n)), len(known)) for p, n in zip(at[begin], length)), np.int64, len(begin))
+        return at[begin], length, which, list(known), pick[back][begin]
+
+    def least(self, at: np.ndarray, which: np.ndarray, n: int) -> np.ndarray:
+        """Least doc_id of each distinct text."""
+        out = np.full(n, NO_ID)
+        np.minimum.at(out, which, self.ids[self.doc_of[at]] if len(at) else np.empty(0, np.int64))
+        return out
 
 
 def _spread(df: DataFrame, n: int) -> DataFrame:
@@ -198,11 +287,11 @@ def _spread(df: DataFrame, n: int) -> DataFrame:
 
 
 def write_blocks(docs: DataFrame, scratch: Scratch, text_column: str) -> DataFrame:
-    """Block files of all columns of ``docs``; manifest: block (path), n_words."""
+    """Block files of all columns of ``docs``; manifest: block (number), path, n_words."""
     folder, where = scratch.folder("blocks"), docs.columns.index(text_column)
 
     def run(batches):
-        held, size, words, part = [], 0, 0, TaskContext.get().partitionId()
+        held, size, words, part, made = [], 0, 0, TaskContext.get().partitionId(), 0
 
         def flush():
             sink = pa.BufferOutputStream()
@@ -210,7 +299,7 @@ def write_blocks(docs: DataFrame, scratch: Scratch, text_column: str) -> DataFra
                 for b in held:
                     out.write_batch(b)
             path = write_whole(folder, f"block-{part:06d}", [sink.getvalue()])
-            return pa.RecordBatch.from_pydict({"block": [path], "n_words": pa.array([words], pa.int64())})
+            return pa.RecordBatch.from_pydict({"block": pa.array([part << 32 | made], pa.int64()), "path": [path], "n_words": pa.array([words], pa.int64())})
 
         for batch in batches:
             held.append(batch)
@@ -219,11 +308,11 @@ def write_blocks(docs: DataFrame, scratch: Scratch, text_column: str) -> DataFra
             words += sum(len(r.split()) for r in raws)
             if size > BLOCK_BYTES:
                 yield flush()
-                held, size, words = [], 0, 0
+                held, size, words, made = [], 0, 0, made + 1
         if held:
             yield flush()
 
-    return scratch.save(docs.mapInArrow(run, "block string, n_words long"), "blocks")
+    return scratch.save(docs.mapInArrow(run, "block long, path string, n_words long"), "blocks")
 
 
 def _by_key(batches, key: int):
@@ -241,11 +330,25 @@ def _by_key(batches, key: int):
         yield at, rows
 
 
+#: Parts of what is known of a block, in the order in which they are read.
+PATH, MARKS, STARTS, DEPTHS = range(4)
+_PARTS = "block long, kind int, part int, bits binary, hits long"
+
+
+def _part(block, kind: int, part: int, bits: bytes, hits: int = 0) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pydict({"block": pa.array([block], pa.int64()), "kind": pa.array([kind], pa.int32()), "part": pa.array([part], pa.int32()), "bits": pa.array([bits], pa.binary()), "hits": pa.array([hits], pa.int64())})
+
+
+def _flags(flags: np.ndarray) -> bytes:
+    return len(flags).to_bytes(8, "little") + np.packbits(flags).tobytes()
+
+
 class RepeatedPassages:
     """Finds words that a window shares with a document of smaller doc_id, and cuts them.
 
     Null texts have no words.  A null doc_id is never the smaller one; rows with equal ids don't cut
-    each other.  Texts shorter than a window lose nothing.  Every input row gives one output row.
+    each other.  Texts shorter than a window lose nothing.  Every input row gives one output row; an
+    empty table gives none.
     """
 
     def __init__(self, docs: DataFrame, window: int = 13, id_column: str = "doc_id", text_column: str = "text"):
@@ -254,42 +357,31 @@ class RepeatedPassages:
         short_batches(docs.sparkSession)
         self._find()
 
-    def _open(self, path: str) -> Block:
-        return Block(path, self.window, self.id_column, self.text_column)
-
     def _find(self) -> None:
         scratch, window, open_block = self.scratch, self.window, _opener(self.window, self.id_column, self.text_column)
         self.blocks = write_blocks(self.docs, scratch, self.text_column)
-        n_blocks, n_words = self.blocks.agg(F.count("*"), F.coalesce(F.sum("n_words"), F.lit(0))).first()
-        self.n_blocks = n_blocks
-        bits = min(63, max(n_words, 2).bit_length() + 8)
+        self.n_blocks, n_words = self.blocks.agg(F.count("*"), F.coalesce(F.sum("n_words"), F.lit(0))).first()
+        self.known = self.blocks.select("block", F.lit(PATH).alias("kind"), F.lit(0).alias("part"), F.col("path").cast("binary").alias("bits"), F.lit(0).cast("long").alias("hits"))
+        self.bits = bits = min(63, max(n_words, 2).bit_length() + 8)
         range_bits = max(4, (n_words // RANGE_WINDOWS).bit_length())
-        ranges, rate = 1 << range_bits, min(1.0, SAMPLED / max(n_words, 1))
-        self.bits = bits
+        ranges = 1 << range_bits
 
         def deal_hashes(batches):
             fresh_worker()
             for batch in batches:
-                for path in batch.column(0).to_pylist():
+                for number, path in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                     block = open_block(path)
                     _, values, times = tallied(block.short(bits))
-                    bounds = np.searchsorted(values >> np.uint64(bits - range_bits), np.arange(ranges + 1, dtype=np.uint64))
-                    parts = [slice(a, b) for a, b in zip(bounds[:-1], bounds[1:])]
+                    parts, cuts = _ranged(values, bits, range_bits)
                     low = values & np.uint64((1 << bits - range_bits) - 1)
                     yield pa.RecordBatch.from_pydict({
-                        "range": pa.array(range(ranges), pa.int32()), "block": [path] * ranges,
-                        "gaps": [pack_gaps(low[p]) for p in parts], "twice": [np.packbits(times[p] > 1).tobytes() for p in parts],
+                        "range": pa.array(parts, pa.int32()), "block": pa.array([number] * len(parts), pa.int64()),
+                        "values": pa.array([pack_gaps(low[p]) for p in cuts], pa.binary()), "flags": pa.array([np.packbits(times[p] > 1).tobytes() for p in cuts], pa.binary()),
                     })
-                    drawn = block.at[(block.hashes & np.uint64((1 << 40) - 1)) < np.uint64(int(rate * ((1 << 40) - 1)))]
-                    yield pa.RecordBatch.from_pydict({"range": pa.array([ranges], pa.int32()), "block": [path], "gaps": [block.keys(drawn).tobytes()], "twice": [b""]})
 
         def mark(batches):
             fresh_worker()
             for key, rows in _by_key(batches, 0):
-                if key == ranges:
-                    sample = b"".join(r[2] for r in rows)
-                    yield pa.RecordBatch.from_pydict({"block": [""], "kind": pa.array([-1], pa.int32()), "part": pa.array([0], pa.int32()), "bits": [sample], "hits": pa.array([0], pa.int64())})
-                    continue
                 values = [unpack_gaps(r[2]) for r in rows]
                 ranked = np.sort(np.concatenate(values))
                 twice = [v[np.unpackbits(np.frombuffer(r[3], np.uint8))[: len(v)].astype(bool)] for v, r in zip(values, rows)]
@@ -297,73 +389,150 @@ class RepeatedPassages:
                 del ranked
                 for v, r in zip(values, rows):
                     hit = np.isin(v, shared, assume_unique=True, kind="sort") if len(shared) else np.zeros(len(v), bool)
-                    yield pa.RecordBatch.from_pydict({"block": [r[1]], "kind": pa.array([0], pa.int32()), "part": pa.array([key], pa.int32()), "bits": [len(v).to_bytes(8, "little") + np.packbits(hit).tobytes()], "hits": pa.array([int(hit.sum())], pa.int64())})
+                    yield _part(r[1], MARKS, key, _flags(hit), int(hit.sum()))
 
-        schema = "block string, kind int, part int, bits binary, hits long"
-        dealt = _spread(self.blocks.select("block"), n_blocks).mapInArrow(deal_hashes, "range int, block string, gaps binary, twice binary")
-        marks = scratch.save(dealt.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(mark, schema), "marks")
+        dealt = _spread(self.blocks.select("block", "path"), self.n_blocks).mapInArrow(deal_hashes, "range int, block long, values binary, flags binary")
+        marks = scratch.save(dealt.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(mark, _PARTS), "marks")
         hits = marks.agg(F.coalesce(F.sum("hits"), F.lit(0))).first()[0]
-        sample = b"".join(bytes(r.bits) for r in marks.where("kind = -1").select("bits").collect())  # at most about SAMPLED keys
-        bounds = prefixes(np.frombuffer(sample, f"S{2 * window}"), 1 + hits // GROUP_SUFFIXES, window)
-        self.bounds = bounds.tobytes()
-        self.marks = marks.where("kind = 0")
-        bounds_bytes = self.bounds
+        self.known = self.known.unionByName(marks)
+        threshold = np.uint64(int(min(1.0, SAMPLED / max(hits, 1)) * ((1 << 40) - 1)))
+
+        def deal_lefts(batches):
+            fresh_worker()
+            for number, rows in _by_key(batches, 0):
+                block = open_block(_path(rows))
+                pick, of = block.marked(bits, _bits(rows, MARKS))
+                if not len(pick):
+                    continue
+                first = np.flatnonzero(np.r_[True, of[1:] != of[:-1]])
+                left, begins = block.before(pick)
+                low, high = np.minimum.reduceat(left, first), np.maximum.reduceat(left, first)
+                many, h = (low != high) | np.logical_or.reduceat(begins, first), block.hashes[pick[first]]
+                parts, cuts = _ranged(h, 64, range_bits)
+                yield pa.RecordBatch.from_pydict({
+                    "range": pa.array(parts, pa.int32()), "block": pa.array([number] * len(parts), pa.int64()),
+                    "values": pa.array([pack_gaps(h[p]) for p in cuts], pa.binary()), "lefts": pa.array([low[p].tobytes() for p in cuts], pa.binary()),
+                    "flags": pa.array([np.packbits(many[p]).tobytes() for p in cuts], pa.binary()),
+                })
+                drawn = pick[first][(h & np.uint64((1 << 40) - 1)) < threshold]
+                if len(drawn):
+                    sample = b"\n".join(block.text(int(p), window) for p in np.sort(block.at[drawn]))
+                    yield pa.RecordBatch.from_pydict({"range": pa.array([-1], pa.int32()), "block": pa.array([number], pa.int64()), "values": pa.array([sample], pa.binary()), "lefts": pa.array([b""], pa.binary()), "flags": pa.array([b""], pa.binary())})
+
+        def choose_starts(batches):
+            fresh_worker()
+            for key, rows in _by_key(batches, 0):
+                if key < 0:
+                    for r in rows:
+                        yield _part(r[1], -1, 0, r[2])
+                    continue
+                values = [unpack_gaps(r[2]) for r in rows]
+                h, left = np.concatenate(values), np.concatenate([np.frombuffer(r[3], np.uint64) for r in rows])
+                many = np.concatenate([np.unpackbits(np.frombuffer(r[4], np.uint8))[: len(v)].astype(bool) for v, r in zip(values, rows)])
+                order, distinct, times = tallied(h)
+                first = np.cumsum(times) - times
+                start = (np.minimum.reduceat(left[order], first) != np.maximum.reduceat(left[order], first)) | np.logical_or.reduceat(many[order], first)
+                flags = np.empty(len(h), bool)
+                flags[order] = np.repeat(start, times)
+                for v, r, own in zip(values, rows, np.split(flags, np.cumsum(list(map(len, values)))[:-1])):
+                    yield _part(r[1], STARTS, key, _flags(own), int(own.sum()))
+
+        lefts = self._by_block().mapInArrow(deal_lefts, "range int, block long, values binary, lefts binary, flags binary")
+        starts = scratch.save(lefts.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(choose_starts, _PARTS), "starts")
+        sample = [x for r in starts.where("kind = -1").select("bits").collect() for x in bytes(r.bits).split(b"\n")]  # about SAMPLED windows at most
+        self.known = self.known.unionByName(starts.where(f"kind = {STARTS}"))
+        size = sum(map(len, sample)) / max(len(sample), 1) / window * hits  # bytes of marked text, each place once in a block
+        self.bounds = bounds = prefixes(sample, 1 + int(size * 1.5) // GROUP_BYTES)
 
         def deal_suffixes(batches):
             fresh_worker()
-            for path, rows in _by_key(batches, 0):
-                block = open_block(path)
-                _, _, _, at, h, least = block.candidates(bits, _bits(rows, 0))
-                group, order, cuts = _grouped(block, at, bounds_bytes)
-                for k in range(len(cuts) - 1):
-                    own = order[cuts[k] : cuts[k + 1]]
-                    if len(own):
-                        yield pa.RecordBatch.from_pydict({
-                            "group": pa.array([k], pa.int32()), "block": [path], "keys": [block.keys(at[own]).tobytes()],
-                            "tails": [(h[own] & np.uint64(0xFFFFFFFF)).astype("<u4").tobytes()], "least": [least[own].tobytes()],
-                        })
-
-        def decide(batches):
+            for number, rows in _by_key(batches, 0):
+                block = open_block(_path(rows))
+                at, _, which, texts, _ = block.suffixes(bits, _bits(rows, MARKS), _starts(block, bits, rows))
+                least = block.least(at, which, len(texts))
+                for k, own in _grouped(texts, bounds):
+                    yield pa.RecordBatch.from_pydict({
+                        "group": pa.array([k], pa.int32()), "block": pa.array([number], pa.int64()),
+                        "texts": pa.array([b"\n".join(texts[i] for i in own)], pa.binary()), "least": pa.array([least[own].tobytes()], pa.binary()),
+                    })
+
+        def measure(batches):
             fresh_worker()
             for key, rows in _by_key(batches, 0):
-                sizes = [len(r[3]) // 4 for r in rows]
-                full = np.zeros((sum(sizes), -(-(2 * window + 4) // 8) * 8), np.uint8)
-                full[:, : 2 * window] = np.frombuffer(b"".join(r[2] for r in rows), np.uint8).reshape(-1, 2 * window)
-                full[:, 2 * window : 2 * window + 4] = np.frombuffer(b"".join(r[3] for r in rows), np.uint8).reshape(-1, 4)
-                least = np.frombuffer(b"".join(r[4] for r in rows), np.int64)
-                order, nodes = subtree(full)
-                of_node = np.minimum.reduceat(least[order], nodes)
-                later = np.empty(len(order), bool)
-                later[order] = np.repeat(of_node, np.diff(np.r_[nodes, len(order)])) < least[order]
-                for r, own in zip(rows, np.split(later, np.cumsum(sizes)[:-1])):
-                    yield pa.RecordBatch.from_pydict({"block": [r[1]], "kind": pa.array([1], pa.int32()), "part": pa.array([key], pa.int32()), "bits": [len(own).to_bytes(8, "little") + np.packbits(own).tobytes()], "hits": pa.array([int(own.sum())], pa.int64())})
-
-        suffixes = self._by_block(self.marks).mapInArrow(deal_suffixes, "group int, block string, keys binary, tails binary, least binary")
-        groups = len(bounds) + 1
-        verdicts = scratch.save(suffixes.repartition(min(groups, MOST_TASKS), "group").sortWithinPartitions("group").mapInArrow(decide, schema), "verdicts")
-        self.verdicts = self.marks.unionByName(verdicts)
-
-    def _by_block(self, parts: DataFrame) -> DataFrame:
+                leaves = [(t, d, k) for k, r in enumerate(rows) for t, d in zip(r[2].split(b"\n"), np.frombuffer(r[3], np.int64).tolist())]
+                order = sorted(range(len(leaves)), key=leaves.__getitem__)
+                depth = np.zeros(len(leaves), np.int32)
+                depth[order] = deepest([leaves[i][:2] for i in order], window)
+                sizes = np.bincount([x[2] for x in leaves], minlength=len(rows))
+                for r, own in zip(rows, np.split(depth, np.cumsum(sizes)[:-1])):
+                    yield _part(r[1], DEPTHS, key, own.tobytes(), int((own > 0).sum()))
+
+        suffixes = self._by_block().mapInArrow(deal_suffixes, "group int, block long, texts binary, least binary")
+        tasks = min(len(bounds) + 1, MOST_TASKS)
+        self.known = self.known.unionByName(scratch.save(suffixes.repartition(tasks, "group").sortWithinPartitions("group").mapInArrow(measure, _PARTS), "depths"))
+
+    def _by_block(self) -> DataFrame:
         n = max(1, min(self.n_blocks, MOST_TASKS))
-        return parts.select("block", "kind", "part", "bits").repartition(n, "block").sortWithinPartitions("block", "kind", "part")
+        return self.known.select("block", "kind", "part", "bits").repartition(n, "block").sortWithinPartitions("block", "kind", "part")
 
     def _cut(self, emit, schema) -> DataFrame:
         """Run ``emit(block, removed)`` for every block; ``removed`` flags words."""
-        bits, bounds, window, open_block = self.bits, self.bounds, self.window, _opener(self.window, self.id_column, self.text_column)
+        bits, bounds, open_block = self.bits, self.bounds, _opener(self.window, self.id_column, self.text_column)
 
         def run(batches):
             fresh_worker()
-            for path, rows in _by_key(batches, 0):
-                block = open_block(path)
-                at, ids, number, one, _, least = block.candidates(bits, _bits(rows, 0))
-                _, order, _ = _grouped(block, one, bounds)
-                earlier = np.zeros(len(one), bool)
-                earlier[order] = _bits(rows, 1)
-                flagged = at[earlier[number] | (ids > least[number])] if len(at) else at
-                steps = np.bincount(flagged, minlength=len(block.words) + 1) - np.bincount(flagged + window, minlength=len(block.words) + 1)[: len(block.words) + 1]
-                yield from emit(block, np.cumsum(steps)[:-1] > 0)
-
-        return self._by_block(self.verdicts).mapInArrow(run, schema)
+            for _, rows in _by_key(batches, 0):
+                block = open_block(_path(rows))
+                at, length, which, texts, _ = block.suffixes(bits, _bits(rows, MARKS), _starts(block, bits, rows))
+                depth, told = np.zeros(len(texts), np.int64), {r[2]: r[3] for r in rows if r[1] == DEPTHS}
+                for k, own in _grouped(texts, bounds):
+                    depth[own] = np.frombuffer(told[k], np.int32)
+                least = block.least(at, which, len(texts))
+                ids = block.ids[block.doc_of[at]] if len(at) else np.empty(0, np.int64)
+                reach = np.where(ids > least[which], length, depth[which])  # a place after the block's first shares all of the suffix
+                n = len(block.words) + 1
+                steps = np.bincount(at, weights=reach > 0, minlength=n) - np.bincount(at + reach, weights=reach > 0, minlength=n)
+                yield from emit(block, np.cumsum(steps)[:-1] > 0.5)
+
+        return self._by_block().mapInArrow(run, schema)
+
+    def repeats(self) -> DataFrame:
+        """Maximal repeats of ``window`` words or more: passage (words joined by one space), n_words,
+        places, first_doc_id.  A repeat can't be made longer at either end without losing a place.
+
+        Here a suffix goes on to the end of its run of repeated windows, so that the work is that of
+        the run's length for each start in it; the cuts do not need this.  Null doc_ids come last.
+        """
+        bits, bounds, window, open_block = self.bits, self.bounds, self.window, _opener(self.window, self.id_column, self.text_column)
+
+        def deal(batches):
+            fresh_worker()
+            for number, rows in _by_key(batches, 0):
+                block = open_block(_path(rows))
+                at, _, which, texts, pick = block.suffixes(bits, _bits(rows, MARKS), _bits(rows, STARTS), whole=True)
+                if not len(at):
+                    continue
+                least, places = block.least(at, which, len(texts)), np.bincount(which, minlength=len(texts))
+                left, begins = block.before(pick)
+                left = (left >> np.uint64(1)).astype(np.int64)
+                low, high, none = np.full(len(texts), NO_ID), np.zeros(len(texts), np.int64), np.zeros(len(texts), bool)
+                np.minimum.at(low, which, left)
+                np.maximum.at(high, which, left)
+                none[which[begins]] = True
+                left = np.where((low != high) | none, -1, low)
+                for k, own in _grouped(texts, bounds):
+                    yield pa.RecordBatch.from_pydict({"group": pa.array([k], pa.int32()), "texts": pa.array([b"\n".join(texts[i] for i in own)], pa.binary()), "numbers": pa.array([np.stack([least[own], places[own], left[own]], axis=1).tobytes()], pa.binary())})
+
+        def gather(batches):
+            fresh_worker()
+            for _, rows in _by_key(batches, 0):
+                leaves = sorted((t, *n) for r in rows for t, n in zip(r[1].split(b"\n"), np.frombuffer(r[2], np.int64).reshape(-1, 3).tolist()))
+                for text, depth, places, first in maximal_repeats(leaves, window):
+                    yield pa.RecordBatch.from_pydict({"passage": [b" ".join(text.split(b" ")[:depth]).decode()], "n_words": pa.array([depth], pa.int32()), "places": pa.array([places], pa.int64()), "first_doc_id": pa.array([None if first == NO_ID else first], pa.int64())})
+
+        suffixes = self._by_block().mapInArrow(deal, "group int, texts binary, numbers binary")
+        tasks = min(len(bounds) + 1, MOST_TASKS)
+        return suffixes.repartition(tasks, "group").sortWithinPartitions("group").mapInArrow(gather, "passage string, n_words int, places long, first_doc_id long")
 
     def digests(self) -> DataFrame:
         """doc_id, n_words, n_removed, kept_sha256 (of the kept words joined by one space)."""
@@ -429,15 +598,34 @@ def _opener(window: int, id_column: str, text_column: str):
     return lambda path: Block(path, window, id_column, text_column)
 
 
+def _path(rows) -> str:
+    return rows[0][3].decode()
+
+
 def _bits(rows, kind: int) -> np.ndarray:
     """Flags of all parts of one kind, in order of the part."""
     parts = [np.unpackbits(np.frombuffer(r[3], np.uint8, offset=8))[: int.from_bytes(r[3][:8], "little")] for r in rows if r[1] == kind]
     return np.concatenate(parts).astype(bool) if parts else np.empty(0, bool)
 
 
-def _grouped(block: Block, at: np.ndarray, bounds: bytes):
-    """Group of each suffix, suffixes in order of group, and where each group begins in that order."""
-    limits = np.frombuffer(bounds, f"S{2 * block.window}")
-    group = np.searchsorted(limits, block.keys(at), side="right") if len(at) else np.empty(0, np.int64)
-    order = np.argsort(group, kind="stable")
-    return group, order, np.searchsorted(group[order], np.arange(len(limits) + 2))
+def _starts(block: Block, bits: int, rows) -> np.ndarray:
+    """Flags of the distinct marked windows that are starts, those by their hash among them."""
+    pick, of = block.marked(bits, _bits(rows, MARKS))
+    first = np.flatnonzero(np.r_[True, of[1:] != of[:-1]]) if len(pick) else np.empty(0, np.int64)
+    return _bits(rows, STARTS) | (block.hashes[pick[first]] % np.uint64(ANCHORS) == 0)
+
+
+def _ranged(values: np.ndarray, bits: int, range_bits: int):
+    """Ranges that sorted values of so many bits fall in, and the slice of each."""
+    of = (values >> np.uint64(bits - range_bits)).astype(np.int64)
+    first = np.flatnonzero(np.r_[True, of[1:] != of[:-1]]) if len(of) else np.empty(0, np.int64)
+    return of[first].tolist(), [slice(a, b) for a, b in zip(first, np.r_[first[1:], len(of)])]
+
+
+def _grouped(texts: list[bytes], bounds: list[bytes]):
+    """Groups that the suffixes fall in, with the numbers of theirs in order."""
+    if texts:
+        group = np.fromiter((bisect_right(bounds, t) for t in texts), np.int64, len(texts))
+        order = np.argsort(group, kind="stable")
+        for own in np.split(order, np.flatnonzero(np.diff(group[order])) + 1):
+            yield int(group[own[0]]), own

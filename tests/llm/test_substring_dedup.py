@@ -46,7 +46,7 @@ def corpus(seed=1, n=160):
 def test_matches_brute_force(spark, monkeypatch, small):
     if small:  # many blocks, ranges and groups
         monkeypatch.setattr(D, "BLOCK_BYTES", 3000)
-        monkeypatch.setattr(D, "GROUP_SUFFIXES", 200)
+        monkeypatch.setattr(D, "GROUP_BYTES", 2000)
     rows = corpus()
     df = spark.createDataFrame([(d, t, "x") for d, t in rows], "doc_id long, text string, n_words string").repartition(3)
     found = D.RepeatedPassages(df)
@@ -76,3 +76,58 @@ def test_gap_code():
 def test_empty_table(spark):
     found = D.RepeatedPassages(spark.createDataFrame([], "doc_id long, text string"))
     assert found.digests().collect() == [] and found.spans().collect() == []
+
+
+def test_words_that_a_polynomial_hash_confuses(spark):
+    """Thue-Morse words collide under any polynomial hash modulo 2**64; no window is common here."""
+    bits = [bin(i).count("1") % 2 for i in range(2048)]
+    a, b = ("".join("ab"[x ^ y] for x in bits) for y in (0, 1))
+    rows = [(1, f"{a} " + "w " * 12), (2, f"{b} " + "w " * 12)]
+    got = D.RepeatedPassages(spark.createDataFrame(rows, "doc_id long, text string")).digests().collect()
+    assert [r.n_removed for r in got] == [0, 0]
+
+
+def test_depths_equal_brute_force():
+    rng = random.Random(6)
+    for _ in range(200):
+        leaves = sorted((b"".join(rng.choice([b"a ", b"b ", b"a\x01 "]) for _ in range(rng.randrange(1, 9))), rng.randrange(5)) for _ in range(rng.randrange(1, 25)))
+
+        def both(x, y):
+            n = 0
+            for u, v in zip(x.split(), y.split()):
+                if u != v:
+                    break
+                n += 1
+            return n
+
+        want = [max([n for t, e in leaves if e < d and (n := both(s, t)) >= 2], default=0) for s, d in leaves]
+        assert D.deepest(leaves, 2) == want
+
+
+@pytest.mark.parametrize("small", [False, True])
+def test_maximal_repeats_equal_brute_force(spark, monkeypatch, small):
+    if small:
+        monkeypatch.setattr(D, "BLOCK_BYTES", 200)
+        monkeypatch.setattr(D, "GROUP_BYTES", 300)
+        monkeypatch.setattr(D, "ANCHORS", 3)
+    rng = random.Random(3)
+    rows = [(i, " ".join(rng.choice("abc") for _ in range(rng.randrange(0, 40)))) for i in range(30)] + [(40, "x y z a b a x y z"), (41, "a " * 12), (None, "x y z a b a x y z")]
+    k, places = 4, {}
+    for d, t in rows:
+        w = (t or "").split()
+        for i in range(len(w)):
+            for j in range(i + k, len(w) + 1):
+                places.setdefault(tuple(w[i:j]), []).append((w[i - 1] if i else object(), w[j] if j < len(w) else object(), float("inf") if d is None else d))
+    want = {(" ".join(g), len(g), len(p), min(x[2] for x in p)) for g, p in places.items() if len(p) > 1 and len({x[0] for x in p}) > 1 and len({x[1] for x in p}) > 1}
+    got = D.RepeatedPassages(spark.createDataFrame(rows, "doc_id long, text string").repartition(4), window=k).repeats().collect()
+    assert len(got) == len(want) and {(r.passage, r.n_words, r.places, float("inf") if r.first_doc_id is None else r.first_doc_id) for r in got} == want
+
+
+def test_matches_brute_force_on_few_words(spark, monkeypatch):
+    """Periodic texts and few different words: every window is a start."""
+    monkeypatch.setattr(D, "BLOCK_BYTES", 400)
+    rng = random.Random(9)
+    rows = [(i % 50, " ".join(rng.choice("ab") for _ in range(rng.randrange(0, 60)))) for i in range(70)] + [(60 + i, "a " * (20 + i)) for i in range(20)] + [(90, "a b " * 300)]
+    for window in (13, 5):
+        got = sorted((str(r.doc_id), r.n_words, r.n_removed, r.kept_sha256) for r in D.RepeatedPassages(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), window=window).digests().collect())
+        assert got == brute(rows, window)[0]
