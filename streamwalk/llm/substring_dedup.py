@@ -18,7 +18,7 @@
    or more, that holds a document of smaller doc_id: so many words of it are repeats.
 6. Each block reads the depths of its suffixes and cuts the covered words.
 
-Hashes (64 bits, keyed) only choose which suffixes meet; subtrees compare the words themselves.  No
+Hashes of 64 bits only choose which suffixes meet; subtrees compare the words themselves.  No
 step holds more than a block, a range or a group; a passage in very many documents has one suffix
 per block and continuation.
 """
@@ -26,6 +26,7 @@ per block and continuation.
 from __future__ import annotations
 
 import hashlib
+import io
 from bisect import bisect_right
 
 import numpy as np
@@ -35,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..sources.files import open_input, write_whole
+from ..sources.files import open_input, read_whole, write_whole
 from ..sources.scratch import Scratch
 from .common import fresh_worker, raw_texts, short_batches, words_of
 
@@ -52,9 +53,9 @@ MOST_TASKS = 20_000
 NO_ID = np.iinfo(np.int64).max
 #: Words whose hashes a block remembers, and the longest of them.
 KNOWN_WORDS, LONG_WORD = 1_000_000, 64
+SEED = 1312
 
 _STEP = np.uint64(0xD6E8FEB86659FD93)
-_KEY = b"streamwalk passages"
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -64,10 +65,16 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 
 class WordHashes(dict):
-    """Keyed 64-bit hash of each word asked for."""
+    """64-bit hash of each word asked for."""
+
+    def __init__(self):
+        from xxhash import xxh3_64_intdigest
+
+        super().__init__()
+        self.digest = xxh3_64_intdigest
 
     def __missing__(self, word: bytes) -> int:
-        found = int.from_bytes(hashlib.blake2b(word, digest_size=8, key=_KEY).digest(), "little")
+        found = self.digest(word, SEED)
         if len(word) <= LONG_WORD and len(self) < KNOWN_WORDS:
             self[word] = found
         return found
@@ -209,20 +216,38 @@ def tallied(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return order, ranked[first], np.diff(np.r_[first, len(ranked)])
 
 
+def _packed(*arrays: np.ndarray) -> bytes:
+    import zstandard
+
+    sink = io.BytesIO()
+    np.savez(sink, *arrays)
+    return zstandard.ZstdCompressor(level=1).compress(sink.getvalue())
+
+
+def _unpacked(uri: str) -> list[np.ndarray]:
+    import zstandard
+
+    with np.load(io.BytesIO(zstandard.ZstdDecompressor().decompress(read_whole(uri)))) as data:
+        return [data[k] for k in data.files]
+
+
 class Block:
-    """A block file's rows and the hashes of its words and windows."""
+    """A block file's rows; without the texts' numbers of words also the hashes of words and windows."""
 
-    def __init__(self, path: str, window: int, id_column: str, text_column: str):
+    def __init__(self, path: str, window: int, id_column: str, text_column: str, counts: np.ndarray | None = None):
         with open_input(path) as f:
             self.table = pa.ipc.open_stream(f).read_all()
         self.path, self.window = path, window
         self.raws = raw_texts(self.table.column(text_column).combine_chunks())
         ids = self.table.column(id_column).combine_chunks().cast(pa.int64())
         self.ids = ids.fill_null(NO_ID).to_numpy(zero_copy_only=False).astype(np.int64)
-        self.words, self.counts = hash_words(self.raws)
+        if counts is None:
+            self.words, counts = hash_words(self.raws)
+            self.at, self.hashes = window_hashes(self.words, counts, window)
+        self.counts = counts
         self.base = np.cumsum(self.counts) - self.counts
-        self.at, self.hashes = window_hashes(self.words, self.counts, window)
         self.doc_of = np.repeat(np.arange(len(self.counts)), self.counts)
+        self._split = -1, []
 
     def short(self, bits: int) -> np.ndarray:
         return self.hashes >> np.uint64(64 - bits)
@@ -235,9 +260,8 @@ class Block:
         h = self.hashes[pick]
         return pick, np.cumsum(np.r_[False, h[1:] != h[:-1]]) if len(h) else np.empty(0, np.int64)
 
-    def before(self, pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Hash of the word before each window, and whether there is none."""
-        at = self.at[pick]
+    def before(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Hash of the word before each place, and whether there is none."""
         begins = at == self.base[self.doc_of[at]] if len(at) else np.empty(0, bool)
         return np.where(begins, np.uint64(0), self.words[at - 1]) if len(at) else np.empty(0, np.uint64), begins
 
@@ -249,22 +273,17 @@ class Block:
         first = at - int(self.base[doc])
         return b" ".join(self._split[1][first : first + words]) + b" "
 
-    _split = -1, []
-
-    def suffixes(self, bits: int, marks: np.ndarray, starts: np.ndarray, whole: bool = False):
+    def suffixes(self, at: np.ndarray, of: np.ndarray, starts: np.ndarray, whole: bool = False):
         """Places and lengths of the suffixes in order, the number of each one's text, and the texts.
 
-        ``starts`` flags distinct marked windows.  A suffix ends with the windows before the next start,
-        or, if ``whole``, with the last marked window of its run.
+        ``at`` has the marked places in order, ``of`` the number of each one's distinct window and
+        ``starts`` flags those.  A suffix ends with the windows before the next start, or, if
+        ``whole``, with the last marked window of its run.
         """
-        pick, number = self.marked(bits, marks)
-        is_start = starts[number] if len(pick) else np.empty(0, bool)
-        back = np.argsort(pick)
-        at, is_start = self.at[pick[back]], is_start[back]
         if not len(at):
-            return at, at, at, [], pick
+            return at, at, at, []
         fresh = np.r_[True, (at[1:] != at[:-1] + 1) | (self.doc_of[at[1:]] != self.doc_of[at[:-1]])]
-        begin = np.flatnonzero(is_start | fresh)
+        begin = np.flatnonzero(starts[of] | fresh)
         if whole:
             runs = np.r_[np.flatnonzero(fresh), len(at)]
             end = runs[np.searchsorted(runs, begin, side="right")]
@@ -272,8 +291,8 @@ class Block:
             end = np.r_[begin[1:], len(at)]
         length = end - begin + self.window - 1
         known: dict[bytes, int] = {}
-        which = np.fromiter((known.setdefault(self.text(int(p), int(n)), len(known)) for p, n in zip(at[begin], length)), np.int64, len(begin))
-        return at[begin], length, which, list(known), pick[back][begin]
+        which = np.fromiter((known.setdefault(self.text(p, n), len(known)) for p, n in zip(at[begin].tolist(), length.tolist())), np.int64, len(begin))
+        return at[begin], length, which, list(known)
 
     def least(self, at: np.ndarray, which: np.ndarray, n: int) -> np.ndarray:
         """Least doc_id of each distinct text."""
@@ -331,7 +350,8 @@ def _by_key(batches, key: int):
 
 
 #: Parts of what is known of a block, in the order in which they are read.
-PATH, MARKS, STARTS, DEPTHS = range(4)
+PATH, MARKS, PLACES, STARTS, CUTS, DEPTHS = range(6)
+SAMPLE = -1
 _PARTS = "block long, kind int, part int, bits binary, hits long"
 
 
@@ -361,8 +381,8 @@ class RepeatedPassages:
         scratch, window, open_block = self.scratch, self.window, _opener(self.window, self.id_column, self.text_column)
         self.blocks = write_blocks(self.docs, scratch, self.text_column)
         self.n_blocks, n_words = self.blocks.agg(F.count("*"), F.coalesce(F.sum("n_words"), F.lit(0))).first()
-        self.known = self.blocks.select("block", F.lit(PATH).alias("kind"), F.lit(0).alias("part"), F.col("path").cast("binary").alias("bits"), F.lit(0).cast("long").alias("hits"))
-        self.bits = bits = min(63, max(n_words, 2).bit_length() + 8)
+        paths = self.blocks.select("block", F.lit(PATH).alias("kind"), F.lit(0).alias("part"), F.col("path").cast("binary").alias("bits"), F.lit(0).cast("long").alias("hits"))
+        bits = min(63, max(n_words, 2).bit_length() + 8)
         range_bits = max(4, (n_words // RANGE_WINDOWS).bit_length())
         ranges = 1 << range_bits
 
@@ -394,7 +414,7 @@ class RepeatedPassages:
         dealt = _spread(self.blocks.select("block", "path"), self.n_blocks).mapInArrow(deal_hashes, "range int, block long, values binary, flags binary")
         marks = scratch.save(dealt.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(mark, _PARTS), "marks")
         hits = marks.agg(F.coalesce(F.sum("hits"), F.lit(0))).first()[0]
-        self.known = self.known.unionByName(marks)
+        folder = scratch.folder("places")
         threshold = np.uint64(int(min(1.0, SAMPLED / max(hits, 1)) * ((1 << 40) - 1)))
 
         def deal_lefts(batches):
@@ -402,55 +422,65 @@ class RepeatedPassages:
             for number, rows in _by_key(batches, 0):
                 block = open_block(_path(rows))
                 pick, of = block.marked(bits, _bits(rows, MARKS))
+                first = np.flatnonzero(np.r_[True, of[1:] != of[:-1]]) if len(pick) else np.empty(0, np.int64)
+                h, back = block.hashes[pick[first]], np.argsort(pick)
+                told = write_whole(folder, f"places-{number:016x}", [_packed(block.counts.astype(np.int32), block.at[pick[back]].astype(np.int32), of[back].astype(np.int32), h % np.uint64(ANCHORS) == 0)])
+                yield _left(number % ranges, number, PLACES, told.encode())
                 if not len(pick):
                     continue
-                first = np.flatnonzero(np.r_[True, of[1:] != of[:-1]])
-                left, begins = block.before(pick)
+                left, begins = block.before(block.at[pick])
                 low, high = np.minimum.reduceat(left, first), np.maximum.reduceat(left, first)
-                many, h = (low != high) | np.logical_or.reduceat(begins, first), block.hashes[pick[first]]
+                many = (low != high) | np.logical_or.reduceat(begins, first)
                 parts, cuts = _ranged(h, 64, range_bits)
                 yield pa.RecordBatch.from_pydict({
-                    "range": pa.array(parts, pa.int32()), "block": pa.array([number] * len(parts), pa.int64()),
+                    "range": pa.array(parts, pa.int32()), "block": pa.array([number] * len(parts), pa.int64()), "kind": pa.array([STARTS] * len(parts), pa.int32()),
                     "values": pa.array([pack_gaps(h[p]) for p in cuts], pa.binary()), "lefts": pa.array([low[p].tobytes() for p in cuts], pa.binary()),
                     "flags": pa.array([np.packbits(many[p]).tobytes() for p in cuts], pa.binary()),
                 })
                 drawn = pick[first][(h & np.uint64((1 << 40) - 1)) < threshold]
                 if len(drawn):
-                    sample = b"\n".join(block.text(int(p), window) for p in np.sort(block.at[drawn]))
-                    yield pa.RecordBatch.from_pydict({"range": pa.array([-1], pa.int32()), "block": pa.array([number], pa.int64()), "values": pa.array([sample], pa.binary()), "lefts": pa.array([b""], pa.binary()), "flags": pa.array([b""], pa.binary())})
+                    yield _left(number % ranges, number, SAMPLE, b"\n".join(block.text(p, window) for p in np.sort(block.at[drawn]).tolist()))
 
         def choose_starts(batches):
             fresh_worker()
             for key, rows in _by_key(batches, 0):
-                if key < 0:
-                    for r in rows:
-                        yield _part(r[1], -1, 0, r[2])
+                for r in rows:
+                    if r[2] != STARTS:
+                        yield _part(r[1], r[2], 0, r[3])
+                rows = [r for r in rows if r[2] == STARTS]
+                if not rows:
                     continue
-                values = [unpack_gaps(r[2]) for r in rows]
-                h, left = np.concatenate(values), np.concatenate([np.frombuffer(r[3], np.uint64) for r in rows])
-                many = np.concatenate([np.unpackbits(np.frombuffer(r[4], np.uint8))[: len(v)].astype(bool) for v, r in zip(values, rows)])
+                values = [unpack_gaps(r[3]) for r in rows]
+                h, left = np.concatenate(values), np.concatenate([np.frombuffer(r[4], np.uint64) for r in rows])
+                many = np.concatenate([np.unpackbits(np.frombuffer(r[5], np.uint8))[: len(v)].astype(bool) for v, r in zip(values, rows)])
                 order, distinct, times = tallied(h)
                 first = np.cumsum(times) - times
                 start = (np.minimum.reduceat(left[order], first) != np.maximum.reduceat(left[order], first)) | np.logical_or.reduceat(many[order], first)
                 flags = np.empty(len(h), bool)
                 flags[order] = np.repeat(start, times)
-                for v, r, own in zip(values, rows, np.split(flags, np.cumsum(list(map(len, values)))[:-1])):
+                for r, own in zip(rows, np.split(flags, np.cumsum(list(map(len, values)))[:-1])):
                     yield _part(r[1], STARTS, key, _flags(own), int(own.sum()))
 
-        lefts = self._by_block().mapInArrow(deal_lefts, "range int, block long, values binary, lefts binary, flags binary")
+        lefts = self._by_block(paths.unionByName(marks)).mapInArrow(deal_lefts, "range int, block long, kind int, values binary, lefts binary, flags binary")
         starts = scratch.save(lefts.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(choose_starts, _PARTS), "starts")
-        sample = [x for r in starts.where("kind = -1").select("bits").collect() for x in bytes(r.bits).split(b"\n")]  # about SAMPLED windows at most
-        self.known = self.known.unionByName(starts.where(f"kind = {STARTS}"))
+        scratch.drop(marks)
+        sample = [x for r in starts.where(f"kind = {SAMPLE}").select("bits").collect() for x in bytes(r.bits).split(b"\n")]  # about SAMPLED windows at most
+        self.starts = paths.unionByName(starts.where(f"kind <> {SAMPLE}"))
         size = sum(map(len, sample)) / max(len(sample), 1) / window * hits  # bytes of marked text, each place once in a block
         self.bounds = bounds = prefixes(sample, 1 + int(size * 1.5) // GROUP_BYTES)
+        groups = len(bounds) + 1
 
         def deal_suffixes(batches):
             fresh_worker()
             for number, rows in _by_key(batches, 0):
-                block = open_block(_path(rows))
-                at, _, which, texts, _ = block.suffixes(bits, _bits(rows, MARKS), _starts(block, bits, rows))
-                least = block.least(at, which, len(texts))
-                for k, own in _grouped(texts, bounds):
+                counts, marked, of, anchors = _unpacked(_path(rows, PLACES))
+                block = open_block(_path(rows), counts.astype(np.int64))
+                at, length, which, texts = block.suffixes(marked.astype(np.int64), of, _bits(rows, STARTS) | anchors)
+                least, dealt = block.least(at, which, len(texts)), list(_grouped(texts, bounds))
+                parts = [np.array([k for k, own in dealt], np.int64), np.array([len(own) for k, own in dealt], np.int64), np.concatenate([own for _, own in dealt] or [np.empty(0, np.int64)])]
+                told = write_whole(folder, f"cuts-{number:016x}", [_packed(counts, at, length, which, least, *parts)])
+                yield pa.RecordBatch.from_pydict({"group": pa.array([number % groups], pa.int32()), "block": pa.array([number], pa.int64()), "texts": pa.array([told.encode()], pa.binary()), "least": pa.array([None], pa.binary())})
+                for k, own in dealt:
                     yield pa.RecordBatch.from_pydict({
                         "group": pa.array([k], pa.int32()), "block": pa.array([number], pa.int64()),
                         "texts": pa.array([b"\n".join(texts[i] for i in own)], pa.binary()), "least": pa.array([least[own].tobytes()], pa.binary()),
@@ -459,6 +489,10 @@ class RepeatedPassages:
         def measure(batches):
             fresh_worker()
             for key, rows in _by_key(batches, 0):
+                for r in rows:
+                    if r[3] is None:
+                        yield _part(r[1], CUTS, 0, r[2])
+                rows = [r for r in rows if r[3] is not None]
                 leaves = [(t, d, k) for k, r in enumerate(rows) for t, d in zip(r[2].split(b"\n"), np.frombuffer(r[3], np.int64).tolist())]
                 order = sorted(range(len(leaves)), key=leaves.__getitem__)
                 depth = np.zeros(len(leaves), np.int32)
@@ -467,34 +501,33 @@ class RepeatedPassages:
                 for r, own in zip(rows, np.split(depth, np.cumsum(sizes)[:-1])):
                     yield _part(r[1], DEPTHS, key, own.tobytes(), int((own > 0).sum()))
 
-        suffixes = self._by_block().mapInArrow(deal_suffixes, "group int, block long, texts binary, least binary")
-        tasks = min(len(bounds) + 1, MOST_TASKS)
-        self.known = self.known.unionByName(scratch.save(suffixes.repartition(tasks, "group").sortWithinPartitions("group").mapInArrow(measure, _PARTS), "depths"))
+        suffixes = self._by_block(self.starts).mapInArrow(deal_suffixes, "group int, block long, texts binary, least binary")
+        depths = scratch.save(suffixes.repartition(min(groups, MOST_TASKS), "group").sortWithinPartitions("group").mapInArrow(measure, _PARTS), "depths")
+        self.cuts = paths.unionByName(depths)
 
-    def _by_block(self) -> DataFrame:
+    def _by_block(self, parts: DataFrame) -> DataFrame:
         n = max(1, min(self.n_blocks, MOST_TASKS))
-        return self.known.select("block", "kind", "part", "bits").repartition(n, "block").sortWithinPartitions("block", "kind", "part")
+        return parts.select("block", "kind", "part", "bits").repartition(n, "block").sortWithinPartitions("block", "kind", "part")
 
     def _cut(self, emit, schema) -> DataFrame:
         """Run ``emit(block, removed)`` for every block; ``removed`` flags words."""
-        bits, bounds, open_block = self.bits, self.bounds, _opener(self.window, self.id_column, self.text_column)
+        open_block = _opener(self.window, self.id_column, self.text_column)
 
         def run(batches):
             fresh_worker()
             for _, rows in _by_key(batches, 0):
-                block = open_block(_path(rows))
-                at, length, which, texts, _ = block.suffixes(bits, _bits(rows, MARKS), _starts(block, bits, rows))
-                depth, told = np.zeros(len(texts), np.int64), {r[2]: r[3] for r in rows if r[1] == DEPTHS}
-                for k, own in _grouped(texts, bounds):
+                counts, at, length, which, least, groups, sizes, order = _unpacked(_path(rows, CUTS))
+                block, told = open_block(_path(rows), counts.astype(np.int64)), {r[2]: r[3] for r in rows if r[1] == DEPTHS}
+                depth = np.zeros(len(least), np.int64)
+                for k, own in zip(groups.tolist(), np.split(order, np.cumsum(sizes)[:-1])):
                     depth[own] = np.frombuffer(told[k], np.int32)
-                least = block.least(at, which, len(texts))
                 ids = block.ids[block.doc_of[at]] if len(at) else np.empty(0, np.int64)
                 reach = np.where(ids > least[which], length, depth[which])  # a place after the block's first shares all of the suffix
-                n = len(block.words) + 1
+                n = int(counts.sum()) + 1
                 steps = np.bincount(at, weights=reach > 0, minlength=n) - np.bincount(at + reach, weights=reach > 0, minlength=n)
                 yield from emit(block, np.cumsum(steps)[:-1] > 0.5)
 
-        return self._by_block().mapInArrow(run, schema)
+        return self._by_block(self.cuts).mapInArrow(run, schema)
 
     def repeats(self) -> DataFrame:
         """Maximal repeats of ``window`` words or more: passage (words joined by one space), n_words,
@@ -503,17 +536,18 @@ class RepeatedPassages:
         Here a suffix goes on to the end of its run of repeated windows, so that the work is that of
         the run's length for each start in it; the cuts do not need this.  Null doc_ids come last.
         """
-        bits, bounds, window, open_block = self.bits, self.bounds, self.window, _opener(self.window, self.id_column, self.text_column)
+        bounds, window, open_block = self.bounds, self.window, _opener(self.window, self.id_column, self.text_column)
 
         def deal(batches):
             fresh_worker()
             for number, rows in _by_key(batches, 0):
+                counts, marked, of, _ = _unpacked(_path(rows, PLACES))
                 block = open_block(_path(rows))
-                at, _, which, texts, pick = block.suffixes(bits, _bits(rows, MARKS), _bits(rows, STARTS), whole=True)
+                at, _, which, texts = block.suffixes(marked.astype(np.int64), of, _bits(rows, STARTS), whole=True)
                 if not len(at):
                     continue
                 least, places = block.least(at, which, len(texts)), np.bincount(which, minlength=len(texts))
-                left, begins = block.before(pick)
+                left, begins = block.before(at)
                 left = (left >> np.uint64(1)).astype(np.int64)
                 low, high, none = np.full(len(texts), NO_ID), np.zeros(len(texts), np.int64), np.zeros(len(texts), bool)
                 np.minimum.at(low, which, left)
@@ -530,7 +564,7 @@ class RepeatedPassages:
                 for text, depth, places, first in maximal_repeats(leaves, window):
                     yield pa.RecordBatch.from_pydict({"passage": [b" ".join(text.split(b" ")[:depth]).decode()], "n_words": pa.array([depth], pa.int32()), "places": pa.array([places], pa.int64()), "first_doc_id": pa.array([None if first == NO_ID else first], pa.int64())})
 
-        suffixes = self._by_block().mapInArrow(deal, "group int, texts binary, numbers binary")
+        suffixes = self._by_block(self.starts).mapInArrow(deal, "group int, texts binary, numbers binary")
         tasks = min(len(bounds) + 1, MOST_TASKS)
         return suffixes.repartition(tasks, "group").sortWithinPartitions("group").mapInArrow(gather, "passage string, n_words int, places long, first_doc_id long")
 
@@ -595,11 +629,15 @@ def _kept(block: Block, removed: np.ndarray, ends: np.ndarray, gone: np.ndarray)
 
 
 def _opener(window: int, id_column: str, text_column: str):
-    return lambda path: Block(path, window, id_column, text_column)
+    return lambda path, counts=None: Block(path, window, id_column, text_column, counts)
 
 
-def _path(rows) -> str:
-    return rows[0][3].decode()
+def _path(rows, kind: int = PATH) -> str:
+    return next(r[3] for r in rows if r[1] == kind).decode()
+
+
+def _left(part: int, block: int, kind: int, values: bytes) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pydict({"range": pa.array([part], pa.int32()), "block": pa.array([block], pa.int64()), "kind": pa.array([kind], pa.int32()), "values": pa.array([values], pa.binary()), "lefts": pa.array([b""], pa.binary()), "flags": pa.array([b""], pa.binary())})
 
 
 def _bits(rows, kind: int) -> np.ndarray:
@@ -608,13 +646,6 @@ def _bits(rows, kind: int) -> np.ndarray:
     return np.concatenate(parts).astype(bool) if parts else np.empty(0, bool)
 
 
-def _starts(block: Block, bits: int, rows) -> np.ndarray:
-    """Flags of the distinct marked windows that are starts, those by their hash among them."""
-    pick, of = block.marked(bits, _bits(rows, MARKS))
-    first = np.flatnonzero(np.r_[True, of[1:] != of[:-1]]) if len(pick) else np.empty(0, np.int64)
-    return _bits(rows, STARTS) | (block.hashes[pick[first]] % np.uint64(ANCHORS) == 0)
-
-
 def _ranged(values: np.ndarray, bits: int, range_bits: int):
     """Ranges that sorted values of so many bits fall in, and the slice of each."""
     of = (values >> np.uint64(bits - range_bits)).astype(np.int64)
