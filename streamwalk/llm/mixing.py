@@ -23,6 +23,8 @@ MOST_PASSES = 2
 #: Documents of a hash range in which the rest of a source may end, and shards' blocks of a source.
 RANGE_DOCS = 4096
 BLOCKS_PER_SHARD = 32
+#: Pieces of a shard that are shuffled apart: so many at least, and more for more documents.
+LEAST_PIECES, PIECE_DOCS = 64, 65_536
 BITS = 52
 
 
@@ -173,10 +175,11 @@ def mix_documents(docs: DataFrame, shards: int = 8, seed: int = 7, shard_column:
     """The mix itself: the rows of ``docs``, each as often as it is taken, dealt to the shards and
     shuffled inside each.  All columns stay; ``shard_column`` names one to add."""
     scratch, columns = Scratch(docs.sparkSession, "mixing"), docs.columns
-    _, table, bits, block_bits = plan(docs.select("doc_id", "text", "source"), scratch, shards=shards, seed=seed, **options)
+    rows, table, bits, block_bits = plan(docs.select("doc_id", "text", "source"), scratch, shards=shards, seed=seed, **options)
     held = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("mx_row"), "doc_id", "text", "source")
     out = assign(keyed(held, seed), table, bits, block_bits).select("mx_row", "mx_id", F.posexplode("shards").alias("mx_copy", "mx_shard"))
     # a shard is many partitions at scale: deal by shard and hash, then shuffle each piece
-    spread = F.pmod(coin(seed, "spread", F.col("mx_id"), F.col("mx_copy")), F.lit(64))
+    spread = F.pmod(coin(seed, "spread", F.col("mx_id"), F.col("mx_copy")), F.lit(max(LEAST_PIECES, math.ceil(rows.count() / PIECE_DOCS))))
+    scratch.drop(rows)
     out = out.withColumn("mx_spread", spread).repartition("mx_shard", "mx_spread").sortWithinPartitions("mx_shard", coin(seed, "local", F.col("mx_id"), F.col("mx_copy")))
     return out.select("mx_row.*", *([F.col("mx_shard").alias(shard_column)] if shard_column else []))

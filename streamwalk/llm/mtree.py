@@ -183,8 +183,8 @@ def top_products(vectors: DataFrame, every: int = 100, k: int = 10, scale: int =
     Queries are the rows whose id is divisible by ``every``; components are floor(scale * x).  Returns
     query_id, rank (from 1), vec_id, score; ties go to the smaller id; fewer than k rows if there
     are fewer.  Null vectors, vectors with a null or non-finite component and null ids take no part.
-    Rows with the query's own id are not candidates; other repeated ids count each.  Vectors of
-    different lengths are not compared.
+    Rows with the query's own id are not candidates; other repeated ids count each, and each row of
+    a repeated query id gets a list of its own.  Vectors of different lengths are not compared.
 
     Every row is in a tree.  Trees and blocks of queries lie on the shared folder; a task takes a
     share of the trees and one block, and carries each query's best from tree to tree, so that a
@@ -230,10 +230,12 @@ def top_products(vectors: DataFrame, every: int = 100, k: int = 10, scale: int =
                 for path in paths:
                     tree = MTree.load(read_whole(path))
                     best = [tree.search(v, k, b, int(i))[0] for i, v, b in zip(ids, values, best)]
-                found = [(int(i), -s, v) for i, b in zip(ids, best) for s, v in b]
+                found = [(int(i), at, -s, v) for at, (i, b) in enumerate(zip(ids, best)) for s, v in b]
                 if found:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*found)], names=["query_id", "score", "vec_id"])
+                    whence = pa.array([block] * len(found), pa.string())
+                    yield pa.RecordBatch.from_arrays([whence, *[pa.array(c, pa.int64()) for c in zip(*found)]], names=["block", "query_id", "at", "score", "vec_id"])
 
-    found = pairs.repartition(max(1, min(pairs.count(), 20_000))).mapInArrow(search, "query_id long, score long, vec_id long")
-    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")))
+    found = pairs.repartition(max(1, min(pairs.count(), 20_000))).mapInArrow(search, "block string, query_id long, at long, score long, vec_id long")
+    # a query is a row of a block: a repeated id has as many lists as rows
+    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("block", "at").orderBy(F.desc("score"), "vec_id")))
     return ranked.where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

@@ -20,8 +20,8 @@ from pyspark.sql import functions as F
 from ..sources.files import read_whole
 from .common import short_batches, worker_state
 
-#: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 900_000
+#: Distinct pieces kept by a Python worker between batches, and the longest of them in bytes.
+CACHE_PIECES, LONG_PIECE = 900_000, 64
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -234,7 +234,11 @@ def encode_texts(texts: list[str], path: str, pattern: str) -> tuple[list[str],
     by_bytes = sorted((p.encode(), p) for p in set(chain.from_iterable(cut)).difference(coded))
     for (_, piece), ids in zip(by_bytes, encoder.encode_sorted(b for b, _ in by_bytes)):
         coded[piece], decoded[piece] = ",".join(map(str, ids)), encoder.decode(ids)
-    return [",".join(map(coded.__getitem__, p)) for p in cut], [b"".join(map(decoded.__getitem__, p)) for p in cut]
+    out = [",".join(map(coded.__getitem__, p)) for p in cut], [b"".join(map(decoded.__getitem__, p)) for p in cut]
+    for raw, piece in by_bytes:
+        if len(raw) > LONG_PIECE:
+            del coded[piece], decoded[piece]
+    return out
 
 
 def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, ids: bool = False) -> DataFrame:

@@ -8,12 +8,14 @@ from .common import table
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Score and prediction of every document, trained outside of the held-out fifth."""
     from .toxicity import toxicity
 
     return toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def op8_prefix_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Number and digests of ids and decoded bytes of every document."""
     from streamwalk import _tokenizer_assets
 
     from .prefix_bpe import encode_documents
@@ -22,12 +24,14 @@ def op8_prefix_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op1_web_archive(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A WARC record per page, read back: digests, lengths, responses and revisits."""
     from .web_archive import archive_pages
 
     return archive_pages(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ids of all documents in seekable files in order of doc_id, read back."""
     from streamwalk import _tokenizer_assets
 
     from ..sources.scratch import Scratch
@@ -39,24 +43,28 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_mtree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ten greatest integer inner products of each hundredth vector."""
     from .mtree import top_products
 
     return top_products(table(spark, sf_dir, "embeddings"), every=100, k=10, scale=1024)
 
 
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and component of every document, links at 3 bits."""
     from .simhash import near_duplicates
 
     return near_duplicates(table(spark, sf_dir, "documents"), words=3, radius=3)
 
 
 def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words that the mix takes of each document; the copies counted are those that the tree dealt to shards."""
     from .mixing import mix_sizes
 
     return mix_sizes(table(spark, sf_dir, "documents"), shards=8, seed=7).drop("shards")
 
 
 def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of each document, those cut as repeats, and the digest of what is kept."""
     from .common import narrow
     from .substring_dedup import RepeatedPassages
 
@@ -64,12 +72,14 @@ def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shard and slot of every document under the law of equal bytes."""
     from .sharding import shard_documents
 
     return shard_documents(table(spark, sf_dir, "documents"), shards=8)
 
 
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base counts and the verdict of base rules and outlier test on every document."""
     from .quality_rules import quality
 
     return quality(table(spark, sf_dir, "documents"))
@@ -94,12 +104,12 @@ FROM r
 
 #: All products of the queries, the ten best of each.
 OP5_SQL = """
-WITH v AS (SELECT CAST(vec_id AS BIGINT) AS id, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS w
+WITH v AS (SELECT CAST(vec_id AS BIGINT) AS id, row_number() OVER () AS n, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS w
            FROM embeddings
            WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
-     s AS (SELECT q.id AS query_id, c.id AS vec_id, CAST(list_sum(list_transform(list_zip(q.w, c.w), lambda p: p[1] * p[2])) AS BIGINT) AS score
+     s AS (SELECT q.id AS query_id, q.n, c.id AS vec_id, CAST(list_sum(list_transform(list_zip(q.w, c.w), lambda p: p[1] * p[2])) AS BIGINT) AS score
            FROM v q JOIN v c ON q.id <> c.id AND q.id % 100 = 0),
-     r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s)
+     r AS (SELECT *, row_number() OVER (PARTITION BY n ORDER BY score DESC, vec_id) AS rank FROM s)
 SELECT query_id, CAST(rank AS INTEGER) AS rank, vec_id, score FROM r WHERE rank <= 10
 """
 

@@ -30,8 +30,8 @@ SEEK_FOOTER = 0x8F92EAB1
 CHECKSUMS = 0x80
 #: Skippable frame used for the document index.
 INDEX_FRAME = 0x184D2A50
-#: Distinct pieces kept by a Python worker between batches.
-CACHE_PIECES = 400_000
+#: Distinct pieces kept by a Python worker between batches, and the longest of them in characters.
+CACHE_PIECES, LONG_PIECE = 400_000, 64
 
 
 def _load(path: str, pattern: str) -> tuple:
@@ -42,10 +42,10 @@ def _load(path: str, pattern: str) -> tuple:
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(path)
-    tokenizer.encode_special_tokens = True
     if json.loads(tokenizer.pre_tokenizer.__getstate__())["type"] != "ByteLevel" or tokenizer.normalizer is not None:
         raise ValueError(f"{path}: only byte-level tokenizers without a normaliser are encoded by piece")
-    return (tokenizer, splitter(pattern), re.compile(f"[^\\x00-{chr(UNSETTLED - 1)}]").search, {})
+    added = [re.escape(t.content) for t in tokenizer.get_added_tokens_decoder().values()]
+    return (tokenizer, splitter(pattern), re.compile("|".join([f"[^\\x00-{chr(UNSETTLED - 1)}]", *added])).search, {})
 
 
 def _worker(path: str, pattern: str) -> tuple:
@@ -74,7 +74,9 @@ class PieceIds(dict):
 
     def __missing__(self, piece: str) -> bytes:
         ids = [t.id for t in self.merge(piece.encode().decode("latin-1").translate(self.letters))]
-        packed = self[piece] = self.pack(ids)
+        packed = self.pack(ids)
+        if len(piece) <= LONG_PIECE:
+            self[piece] = packed
         return packed
 
 
@@ -83,7 +85,8 @@ def encode_texts(texts: list[str], path: str, pattern: str, width: str) -> list[
 
     The library cuts a text into pieces by ``pattern`` and merges each piece on its own, so its model
     is asked for a piece's ids once and they are kept.  Texts with characters on which
-    regular-expression engines may differ go to the library whole.
+    regular-expression engines may differ, and texts that hold an added token (which the library makes
+    one id), go to the library whole.
     """
     tokenizer, split, unsettled, caches = _worker(path, pattern)
     if width not in caches:

@@ -53,3 +53,9 @@ def test_large_components_are_exact(spark):
 
 def test_empty_table(spark):
     assert M.top_products(spark.createDataFrame([], "vec_id long, embedding array<float>")).collect() == []
+
+
+def test_each_row_of_a_repeated_query_id_gets_a_list(spark):
+    rows = [(0, [1.0, 2.0]), (0, [1.0, 2.0]), (1, [3.0, 1.0]), (2, [2.0, 2.0]), (3, [0.0, 1.0])]
+    got = sorted(map(tuple, M.top_products(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), k=2, scale=1).collect()))
+    assert got == [(0, 1, 2, 6), (0, 1, 2, 6), (0, 2, 1, 5), (0, 2, 1, 5)]

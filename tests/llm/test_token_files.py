@@ -19,11 +19,10 @@ def written(spark, rows):
 
 def test_round_trip_and_offsets(spark):
     rng = np.random.default_rng(1)
-    texts = ["", None, "a b", "日本語 ʃ text", "''s 'll \x1c\x85\xa0 a", "<|endoftext|> hi", "w " * 9000] + ["".join(rng.choice(list("abc ñ\n"), 50)) for _ in range(80)]
+    texts = ["", None, "a b", "日本語 ʃ text", "''s 'll \x1c\x85\xa0 a", "<|endoftext|> hi", "a<|endoftext|>", "<|endoftext|", "x" * 500 + " y", "w " * 9000] + ["".join(rng.choice(list("abc ñ\n"), 50)) for _ in range(80)]
     rows = [(int(i) * 7 % 61, t, "x") for i, t in enumerate(texts)] + [(None, "null id", "x"), (5, "dup", "x"), (5, "dup", "x")]
     got = T.read_token_files(written(spark, rows)).collect()
     library = Tokenizer.from_file(PATH)
-    library.encode_special_tokens = True
     code = lambda t: library.encode(t or "", add_special_tokens=False).ids + [2]
     want = sorted((str(d), len(code(t)), zlib.crc32(np.array(code(t), "<u4").tobytes())) for d, t, _ in rows)
     assert sorted((str(r.doc_id), r.n_tokens, r.ids_crc32) for r in got) == want
