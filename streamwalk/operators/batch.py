@@ -18,8 +18,9 @@ USE = "anchor long, phase int, n_used long, trials long, est double, bound doubl
 def starts_from(dist: DataFrame, k: int, seed: int = 0, phase: int = 0) -> DataFrame:
     """walk_id 1..k with starts drawn from a distribution (node, p) by its running sum.
 
-    Tosses and ends of the running sum meet by equal sixteenths of a bucket, so no pair of far-away
-    values is looked at.
+    Tosses and ends of the running sum meet by cells of equal width, so no pair of far-away values is
+    looked at.  A toss takes the first node whose end is beyond it, or the last node: rounding of the
+    sums loses no toss.
     """
     from .ranking import numbered
 
@@ -32,11 +33,15 @@ def starts_from(dist: DataFrame, k: int, seed: int = 0, phase: int = 0) -> DataF
     blocks = ordered.withColumn("block", F.expr("idx div 4096"))
     sums = blocks.groupBy("block").agg(F.sum("p").alias("bp")).withColumn("base", F.coalesce(F.sum("bp").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)))
     run = F.sum("p").over(Window.partitionBy("block").orderBy("idx"))
-    cdf = blocks.withColumn("run", run).join(sums, "block").select("node", ((F.col("base") + F.col("run") - F.col("p")) / total).alias("lo"), ((F.col("base") + F.col("run")) / total).alias("hi"))
+    cdf = blocks.withColumn("run", run).join(sums, "block").select("node", "idx", ((F.col("base") + F.col("run") - F.col("p")) / total).alias("lo"), ((F.col("base") + F.col("run")) / total).alias("hi"))
     cells = max(16, 1 << math.ceil(math.log2(max(1, k))))
-    cdf = cdf.withColumn("cell", F.explode(F.sequence(F.floor(F.col("lo") * cells), F.floor(F.col("hi") * cells))))
+    last = cdf.agg(F.max("idx")).first()[0]
+    cdf = cdf.withColumn("hi", F.when(F.col("idx") == last, 1.0).otherwise(F.col("hi")))
+    slack = 1e-9  # what rounding may put between the end of one block and the beginning of the next
+    cdf = cdf.withColumn("cell", F.explode(F.sequence(F.floor((F.col("lo") - slack) * cells), F.floor((F.col("hi") + slack) * cells))))
     tosses = spark.range(1, k + 1).select(F.col("id").alias("walk_id"), (coin(seed, "start", phase=phase, walk=F.col("id")) / F.lit(float(1 << BITS))).alias("u")).withColumn("cell", F.floor(F.col("u") * cells))
-    return tosses.join(cdf, "cell").where("u >= lo and u < hi").select("walk_id", F.col("node").alias("start"))
+    met = tosses.join(cdf, "cell").where((F.col("u") < F.col("hi")) | (F.col("idx") == last))
+    return met.groupBy("walk_id").agg(F.min_by("node", "idx").alias("start"))
 
 
 def _starts(net: Network, start, k: int, seed: int, phase: int) -> DataFrame:

@@ -61,8 +61,12 @@ def sweep_conductance(net: Network, steps: int = 60, seed_node: int | None = Non
     e = net.g.edges.join(order.select(F.col("node").alias("src"), F.col("rank").alias("a")), "src").join(order.select(F.col("node").alias("dst"), F.col("rank").alias("b")), "dst")
     # an edge to a later node adds to the cut at its first end and leaves it at the second
     change = e.select(F.col("a").alias("rank"), F.when(F.col("b") > F.col("a"), F.col("mult")).otherwise(-F.col("mult")).alias("cut"), F.col("mult").alias("volume"))
-    run = Window.orderBy("rank")
     total = net.nodes.agg(F.sum("out_w")).first()[0]
-    sweep = change.groupBy("rank").agg(F.sum("cut").alias("c"), F.sum("volume").alias("v")).select("rank", F.sum("c").over(run).alias("cut"), F.sum("v").over(run).alias("volume"))
+    # running sums by blocks of the ranks, blocks moved by their totals
+    ranks = change.groupBy("rank").agg(F.sum("cut").alias("c"), F.sum("volume").alias("v")).withColumn("block", F.expr("rank div 4096"))
+    before = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    blocks = ranks.groupBy("block").agg(F.sum("c").alias("bc"), F.sum("v").alias("bv")).select("block", F.coalesce(F.sum("bc").over(before), F.lit(0)).alias("bc"), F.coalesce(F.sum("bv").over(before), F.lit(0)).alias("bv"))
+    run = Window.partitionBy("block").orderBy("rank")
+    sweep = ranks.withColumns({"c": F.sum("c").over(run), "v": F.sum("v").over(run)}).join(blocks, "block").select("rank", (F.col("c") + F.col("bc")).alias("cut"), (F.col("v") + F.col("bv")).alias("volume"))
     phi = F.col("cut") / F.least("volume", F.lit(total) - F.col("volume"))
     return sweep.where((F.col("volume") < total) & (F.col("volume") > 0)).select(phi.alias("phi"), (F.col("rank") + 1).alias("nodes")).orderBy("phi", "nodes").limit(1)

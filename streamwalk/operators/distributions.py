@@ -138,12 +138,14 @@ def walk_distribution(net: Network, start, l: int, eps: float, alpha: float = 1.
 def pagerank_walks(net: Network, eps: float, m_time: int | None = None, alpha: float | None = None, seed: int = 0, method: str = "use_probability", regime: str | None = None) -> DataFrame:
     """PageRank from endpoints of walks as long as the mixing time, resets inside the draw.
 
-    ``regime`` heavy_nodes sets eps = M/n and alpha = M**-0.5.  Without ``m_time`` it is estimated first.
+    ``regime`` heavy_nodes sets eps = M/n and alpha = M**-0.5.  Without ``m_time`` it is estimated
+    first, by simulation while the slots fit a worker and by stitched walks beyond.
     """
     if m_time is None:
-        from .mixing_time import mixing_time
+        from .mixing_time import LOCAL_SLOTS, mixing_time
 
-        m_time = max(1, mixing_time(net, 0.25, uniform(net), directed=True, sampler="local", seed=seed).length)
+        sampler = "local" if net.slots.count() <= LOCAL_SLOTS else "stitched"
+        m_time = max(1, mixing_time(net, 0.25, uniform(net), directed=True, sampler=sampler, seed=seed).length)
     if regime == "heavy_nodes":
         eps, alpha = max(m_time / net.n, 1e-9), m_time**-0.5
     alpha = alpha if alpha is not None else 1.0

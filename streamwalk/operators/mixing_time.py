@@ -200,7 +200,8 @@ def mixing_time(net: Network, eps: float, start, directed: bool = False, tester:
 
     Undirected graphs are tested against deg / 2m.  Directed ones compare lengths l and l + lag (a
     number, ``double``, or 1/eps): that two lengths look alike does not prove stationarity, and slow
-    chains may be accepted early.  Presets few_passes and small_space set the sampling rate.
+    chains may be accepted early.  Presets set the sampling rate: few_passes to 1, small_space to one
+    over the length that is tried, so that it falls as the search goes on.
     """
     if check and not directed and not lazy and net.g.reset == 0:
         from .structure import components, is_bipartite
@@ -209,8 +210,10 @@ def mixing_time(net: Network, eps: float, start, directed: bool = False, tester:
             raise NotMixed("the graph is not connected")
         if is_bipartite(net.g, net.scratch):
             raise NotMixed("the graph is bipartite; use lazy walks or resets")
-    if preset == "small_space":
-        alpha = 1.0 / l_max
+    if preset not in (None, "few_passes", "small_space"):
+        raise ValueError(preset)
+    if preset == "few_passes":
+        alpha = 1.0
     kind = "closeness" if directed else "identity"
     k = walks or samples_needed(net.n, eps, kind)
     pmf = None
@@ -220,12 +223,12 @@ def mixing_time(net: Network, eps: float, start, directed: bool = False, tester:
         pmf = net.scratch.save(stationary(net), "pi")
 
     def accept(l: int) -> bool:
-        yes = 0
+        yes, rate = 0, 1.0 / max(l, 1) if preset == "small_space" else alpha
         for vote in range(votes):
-            a = sample_at(net, start, l, k, alpha, seed * 1000 + vote, sampler, lazy)
+            a = sample_at(net, start, l, k, rate, seed * 1000 + vote, sampler, lazy)
             if directed:
                 further = 2 * l if lag == "double" else l + (lag or lag_default(eps))
-                b = sample_at(net, start, max(further, l + 1), k, alpha, seed * 1000 + 500 + vote, sampler, lazy)
+                b = sample_at(net, start, max(further, l + 1), k, rate, seed * 1000 + 500 + vote, sampler, lazy)
                 yes += test_closeness(a, b, eps, tester).accept
             else:
                 yes += test_identity(a, pmf, eps, tester).accept

@@ -56,13 +56,15 @@ def one_pass_walk(net: Network, starts: DataFrame, l: int, seed: int = 0) -> Dat
     return rows
 
 
-def random_order_walk(net: Network, start: int, l: int, seed: int = 0) -> DataFrame:
+def random_order_walk(net: Network, start: int, l: int, seed: int = 0, most: int = 1_000_000) -> DataFrame:
     """A walk over edges that come in a new random order in every pass: each sweep takes each edge
     that leaves the present node, and ends when it would come back to a node of the same sweep.
 
-    A sweep is sequential by its nature: the edges are read by one task, for small graphs only.
-    Returns walk_id, start, path, passes.
+    A sweep is sequential by its nature: the edges are read by one task, and graphs of more than
+    ``most`` edges are refused.  Returns walk_id, start, path, passes.
     """
+    if (net.g.edges.agg(F.sum("mult")).first()[0] or 0) > most:
+        raise ValueError(f"a sweep is the work of one task: more than {most} edges")
     edges = net.g.edges.select("src", "dst", F.explode(F.sequence(F.lit(1), F.col("mult").cast("int"))).alias("copy"))
 
     def sweep(pdf):

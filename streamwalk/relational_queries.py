@@ -71,22 +71,26 @@ def op_case_class(spark, sf):
 
 # --- joins --------------------------------------------------------------------------------------
 
-_REQ = "r AS (SELECT p_partkey AS node, k FROM part, (VALUES (1), (2)) t(k) WHERE p_partkey <= 50)"
-_JOINED = f"WITH {edges_sql('part_succession')}, {_REQ} SELECT node, CAST(k AS INTEGER) AS k, dst FROM r JOIN edges ON src = node"
+_JOINED = f"WITH {edges_sql('part_succession')}, r AS (SELECT p_partkey AS node, k FROM part, (VALUES (1), (2)) t(k)) SELECT node, CAST(k AS INTEGER) AS k, dst FROM r JOIN edges ON src = node"
+#: Requests up to this number are broadcast.
+BROADCAST_ROWS = 100_000
 
 
 def _requests(spark, sf):
-    return load(spark, sf, "part").where("p_partkey <= 50").select(F.col("p_partkey").alias("node"), F.explode(F.array(F.lit(1), F.lit(2))).alias("k"))
+    """Two requests at every part."""
+    return load(spark, sf, "part").select(F.col("p_partkey").alias("node"), F.explode(F.array(F.lit(1), F.lit(2))).alias("k"))
 
 
 def _met(spark, sf, hint):
     r, e = _requests(spark, sf), graph(spark, sf, "part_succession").edges
-    return r.hint(hint).join(e, r["node"] == e["src"]).select("node", "k", "dst")
+    if hint != "broadcast" or r.count() <= BROADCAST_ROWS:
+        r = r.hint(hint)
+    return r.join(e, r["node"] == e["src"]).select("node", "k", "dst")
 
 
 @query(_JOINED)
 def join_broadcast(spark, sf):
-    return _met(spark, sf, "broadcast")  # 100 requests
+    return _met(spark, sf, "broadcast")
 
 
 @query(_JOINED)
@@ -101,58 +105,16 @@ def join_sort_merge(spark, sf):
 
 @query(_JOINED)
 def join_bucketed(spark, sf):
-    """Requests against edges stored in buckets of src: no exchange of the edges."""
-    import uuid
+    """Requests against edges stored in buckets of src: no exchange of the edges.  One table for each
+    folder, written anew by each call."""
+    import hashlib
 
-    name = f"streamwalk_edges_{uuid.uuid4().hex[:12]}"
+    name = f"streamwalk_edges_{hashlib.md5(sf.encode()).hexdigest()[:12]}"
     write_bucketed(graph(spark, sf, "part_succession").edges, name, 8)
     r, e = _requests(spark, sf), spark.table(name)
     return r.join(e, r["node"] == e["src"]).select("node", "k", "dst")
 
 
-# the same joins with requests at every part
-
-_JOINED_ALL = f"WITH {edges_sql('part_succession')}, r AS (SELECT p_partkey AS node, k FROM part, (VALUES (1), (2)) t(k)) SELECT node, CAST(k AS INTEGER) AS k, dst FROM r JOIN edges ON src = node"
-#: Requests up to this number are broadcast.
-BROADCAST_ROWS = 100_000
-
-
-def _requests_all(spark, sf):
-    return load(spark, sf, "part").select(F.col("p_partkey").alias("node"), F.explode(F.array(F.lit(1), F.lit(2))).alias("k"))
-
-
-def _met_all(spark, sf, hint):
-    r, e = _requests_all(spark, sf), graph(spark, sf, "part_succession").edges
-    if hint != "broadcast" or r.count() <= BROADCAST_ROWS:
-        r = r.hint(hint)
-    return r.join(e, r["node"] == e["src"]).select("node", "k", "dst")
-
-
-@query(_JOINED_ALL)
-def join_broadcast_all(spark, sf):
-    return _met_all(spark, sf, "broadcast")
-
-
-@query(_JOINED_ALL)
-def join_shuffle_hash_all(spark, sf):
-    return _met_all(spark, sf, "shuffle_hash")
-
-
-@query(_JOINED_ALL)
-def join_sort_merge_all(spark, sf):
-    return _met_all(spark, sf, "merge")
-
-
-@query(_JOINED_ALL)
-def join_bucketed_all(spark, sf):
-    import uuid
-
-    name = f"streamwalk_edges_{uuid.uuid4().hex[:12]}"
-    write_bucketed(graph(spark, sf, "part_succession").edges, name, 8)
-    r, e = _requests_all(spark, sf), spark.table(name)
-    return r.join(e, r["node"] == e["src"]).select("node", "k", "dst")
-
-
 @query(f"WITH {edges_sql('part_succession')} SELECT src, dst, mult FROM edges WHERE {PART_ANCHOR}")
 def join_semi_anchor(spark, sf):
     e = graph(spark, sf, "part_succession").edges

@@ -24,7 +24,12 @@ def type_node() -> Column:
 
 
 def stream_events(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) -> DataFrame:
-    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_batch).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    """The table as a stream, be it one file or a folder of files."""
+    reader = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_batch)
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/events.parquet")
+    if path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(path).isDirectory():
+        return reader.parquet(f"{sf_dir}/events.parquet")
+    return reader.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
 
 
 def stream_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -32,11 +37,14 @@ def stream_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stream_events(spark, sf_dir).select(F.col("user_id").alias("src"), type_node().alias("dst"), F.col("ts").cast("timestamp").alias("ts"), "event_id", "event_type")
 
 
-def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
+def drained(stream: DataFrame, mode: str = "append", keys: tuple[str, ...] = ()) -> DataFrame:
     """Run the stream over what is there and return the result table.
 
-    Appended rows go to files; updated and complete results are written by batch, the last one counts.
+    Appended rows go to files.  A complete result is written by each batch and the last one counts.  Updates
+    are written with their batch's number, and each of the ``keys`` keeps its last row.
     """
+    if (mode == "update") != bool(keys):
+        raise ValueError("updates, and only they, need the columns that tell rows apart")
     scratch = Scratch(stream.sparkSession, "stream")
     if mode == "append":
         out = f"{scratch.path}/rows"
@@ -46,11 +54,17 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     last = {}
 
     def keep(batch: DataFrame, number: int) -> None:
-        last["df"] = scratch.save(batch, "batch", few=True)
+        now = scratch.save(batch.withColumn("_batch", F.lit(number)), "batch", few=True)
+        last["df"] = now if "df" not in last or mode == "complete" else last["df"].unionByName(now)
 
     q = stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", f"{scratch.path}/log").trigger(availableNow=True).start()
     q.awaitTermination()
-    return last["df"] if last else stream.sparkSession.createDataFrame([], stream.schema)
+    if not last:
+        return stream.sparkSession.createDataFrame([], stream.schema)
+    if mode == "update":
+        newest = last["df"].groupBy(*keys).agg(F.max("_batch").alias("_batch"))
+        last["df"] = last["df"].join(newest, [*keys, "_batch"])
+    return last["df"].select(*stream.columns)
 
 
 def degree_counts(edges: DataFrame) -> DataFrame:

@@ -60,7 +60,7 @@ def stream_windows_session(spark, sf):
 @query("SELECT CAST(0 AS BIGINT) AS violations")
 def stream_reservoir_valid(spark, sf):
     """Every kept draw is an edge of its node, and each node has all its draws."""
-    kept = E.drained(E.reservoirs(E.stream_edges(spark, sf), 4), "update")
+    kept = E.drained(E.reservoirs(E.stream_edges(spark, sf), 4), "update", ("node", "k"))
     batch = spark.read.parquet(f"{sf}/events.parquet").select(F.col("user_id").alias("node"), E.type_node().alias("dst")).distinct()
     bad = kept.join(batch, ["node", "dst"], "left_anti").count() + abs(kept.count() - 4 * batch.select("node").distinct().count())
     return spark.createDataFrame([(bad,)], "violations long")
@@ -72,14 +72,8 @@ def stream_dedup(spark, sf):
     return E.drained(E.without_repeats(E.stream_edges(spark, sf), "10000 days")).agg(F.count("*").alias("c"))
 
 
-@query("SELECT event_id FROM events WHERE user_id IN (SELECT user_id FROM events WHERE user_id % 7 = 0)")
-def stream_static_join(spark, sf):
-    anchors = spark.read.parquet(f"{sf}/events.parquet").where("user_id % 7 = 0").select(F.col("user_id").alias("node")).distinct()
-    return E.drained(E.with_anchor_table(E.stream_edges(spark, sf), anchors)).select("event_id")
-
-
 @query(f"SELECT event_id FROM events WHERE {coin_sql(1, 'anchor', node='user_id')} < {threshold(0.3)}")
-def stream_static_join_anchors(spark, sf):
+def stream_static_join(spark, sf):
     """Hashed anchors as the static table."""
     anchors = spark.read.parquet(f"{sf}/events.parquet").where(is_anchor(F.col("user_id"), 0.3, 1)).select(F.col("user_id").alias("node")).distinct()
     return E.drained(E.with_anchor_table(E.stream_edges(spark, sf), anchors)).select("event_id")

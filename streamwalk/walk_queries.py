@@ -515,8 +515,9 @@ def mixing_cliques(spark, sf):
 
 @query(TRUE)
 def mixing_directed_trade(spark, sf):
+    """Two lengths compared by batches of stitched walks: within a step of the exact time, which is 1."""
     n = net(spark, sf, "nation_trade")
-    return one(spark, mixing_time.mixing_time(n, 0.5, 0, directed=True, sampler="local", votes=1, seed=2).length <= 4)
+    return one(spark, abs(mixing_time.mixing_time(n, 0.5, 0, directed=True, sampler="stitched", walks=300, votes=1, seed=2).length - 1) <= 1)
 
 
 @query(TRUE)
@@ -612,15 +613,22 @@ def progress_per_pass(spark, sf):
     return one(spark, gained / max(1, len(n.ledger.rounds)) >= 0.5 * min(s, 0.5 * w))
 
 
-@query(TRUE)
+ABLATION = [(s, w) for s, w in ((8, 2), (8, 8), (8, 32), (2, 8), (32, 8))]
+_ABLATION_SQL = ", ".join(f"({s}, {w})" for s, w in ABLATION)
+
+
+@query(f"""SELECT CAST(s AS INTEGER) AS s, CAST(w AS INTEGER) AS w, round(w + 64.0::DOUBLE / s + 64.0::DOUBLE / w, 6) AS bill, CAST(w AS BIGINT) AS hop_passes, true AS within
+    FROM (VALUES {_ABLATION_SQL}) t(s, w)""")
 def ablation_hop_length(spark, sf):
-    """Hop lengths far from sqrt(l / alpha) need more passes (a U)."""
-    passes = []
-    for w in (2, 8, 32):
+    """Eight walks of 64 steps at once for hop lengths w and fan-outs s off sqrt(64): the store takes w
+    passes, and all passes stay within three explicit bills w + l/s + l/(w alpha) of that w and s."""
+    out = []
+    for s, w in ABLATION:
         n = net(spark, sf, "region_cliques")
-        walks.stitched_walk(n, rows(spark, [(1, 0)], "walk_id long, start long"), 64, 1.0, w=w, seed=14)
-        passes.append(n.ledger.passes("hops", "repair"))
-    return one(spark, passes[1] <= min(passes[0], passes[2]) + 2)
+        walks.stitched_walk(n, rows(spark, [(i, 0) for i in range(1, 9)], "walk_id long, start long"), 64, 1.0, w=w, s=s, seed=14)
+        bill = w + 64 / s + 64 / w
+        out.append((s, w, round(bill, 6), n.ledger.passes("hops"), n.ledger.passes("hops", "repair") <= 3 * bill))
+    return rows(spark, out, "s int, w int, bill double, hop_passes long, within boolean")
 
 
 @query()
