@@ -51,11 +51,12 @@ SAMPLED = 1 << 15
 MOST_TASKS = 20_000
 #: Stands for a null doc_id: no document is smaller because of it.
 NO_ID = np.iinfo(np.int64).max
-#: Words whose hashes a block remembers, and the longest of them.
-KNOWN_WORDS, LONG_WORD = 1_000_000, 64
+#: Bytes of the longest word that is hashed with the others, a multiple of eight.
+LONG_WORD = 64
 SEED = 1312
 
 _STEP = np.uint64(0xD6E8FEB86659FD93)
+_BLANK = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -64,27 +65,30 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-class WordHashes(dict):
-    """64-bit hash of each word asked for."""
-
-    def __init__(self):
-        from xxhash import xxh3_64_intdigest
-
-        super().__init__()
-        self.digest = xxh3_64_intdigest
-
-    def __missing__(self, word: bytes) -> int:
-        found = self.digest(word, SEED)
-        if len(word) <= LONG_WORD and len(self) < KNOWN_WORDS:
-            self[word] = found
-        return found
-
-
 def hash_words(raws: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words of the texts, in order, and the number of words of each text."""
-    of = WordHashes().__getitem__
-    hashes = [np.fromiter(map(of, words), np.uint64, len(words)) for words in map(words_of, raws)]
-    return np.concatenate(hashes) if hashes else np.empty(0, np.uint64), np.array(list(map(len, hashes)), np.int64)
+    """64-bit hashes of all words of the texts, in order, and the number of words of each text.
+
+    Words are taken from the joined bytes, eight bytes of all words at a time; the few that are
+    longer than ``LONG_WORD`` are hashed one by one.
+    """
+    from xxhash import xxh3_64_intdigest
+
+    joined = b"\n" + b"\n".join(raws) + b"\n" + bytes(8)
+    n = len(joined) - 8
+    blank = _BLANK[np.frombuffer(joined, np.uint8)[:n]]
+    edges = np.flatnonzero(blank[1:] != blank[:-1]) + 1
+    begin, length = edges[0::2], edges[1::2] - edges[0::2]
+    counts = np.diff(np.searchsorted(begin, np.r_[0, np.cumsum([len(r) + 1 for r in raws], dtype=np.int64)] + 1))
+    eights = np.ndarray((n + 1,), "<u8", joined, 0, (1,))  # the eight bytes from each place on
+    hashes = _mix(length.astype(np.uint64) + np.uint64(SEED))
+    at = np.flatnonzero(length <= LONG_WORD)
+    for k in range(0, LONG_WORD, 8):
+        at = at[length[at] > k]
+        unused = np.maximum(k + 8 - length[at], 0).astype(np.uint64) << np.uint64(3)  # bits beyond the word's end
+        hashes[at] = _mix(hashes[at] ^ (eights[begin[at] + k] << unused))
+    for i in np.flatnonzero(length > LONG_WORD).tolist():
+        hashes[i] = xxh3_64_intdigest(joined[begin[i] : begin[i] + length[i]], SEED)
+    return hashes, counts.astype(np.int64)
 
 
 def window_hashes(words: np.ndarray, counts: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
@@ -208,12 +212,22 @@ def prefixes(sample: list[bytes], groups: int) -> list[bytes]:
     return sorted(set(out))
 
 
-def tallied(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Order that sorts the values, the distinct ones, and how often each stands."""
-    order = np.argsort(values)
-    ranked = values[order]
+def tallied(values: np.ndarray, bits: int = 64) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Order that sorts the values (of ``bits`` bits), the distinct ones, and how often each stands."""
+    place = np.uint64(max(len(values) - 1, 1).bit_length())
+    if bits + int(place) <= 64:  # value and place in one number sort faster than places by value
+        both = np.sort(values << place | np.arange(len(values), dtype=np.uint64))
+        order, ranked = (both & ((np.uint64(1) << place) - np.uint64(1))).astype(np.int64), both >> place
+    else:
+        order = np.argsort(values)
+        ranked = values[order]
+    return order, *_runs(ranked)
+
+
+def _runs(ranked: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct numbers of a sorted array, and how often each stands."""
     first = np.flatnonzero(np.r_[True, ranked[1:] != ranked[:-1]]) if len(ranked) else np.empty(0, np.int64)
-    return order, ranked[first], np.diff(np.r_[first, len(ranked)])
+    return ranked[first], np.diff(np.r_[first, len(ranked)])
 
 
 def _packed(*arrays: np.ndarray) -> bytes:
@@ -254,7 +268,7 @@ class Block:
 
     def marked(self, bits: int, marks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Rows of the marked windows in order of hash and place, and the number of each one's distinct window."""
-        order, _, times = tallied(self.short(bits))
+        order, _, times = tallied(self.short(bits), bits)
         pick = np.sort(order[np.repeat(marks, times)])
         pick = pick[np.argsort(self.hashes[pick], kind="stable")]
         h = self.hashes[pick]
@@ -391,7 +405,7 @@ class RepeatedPassages:
             for batch in batches:
                 for number, path in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                     block = open_block(path)
-                    _, values, times = tallied(block.short(bits))
+                    values, times = _runs(np.sort(block.short(bits)))
                     parts, cuts = _ranged(values, bits, range_bits)
                     low = values & np.uint64((1 << bits - range_bits) - 1)
                     yield pa.RecordBatch.from_pydict({
@@ -405,10 +419,10 @@ class RepeatedPassages:
                 values = [unpack_gaps(r[2]) for r in rows]
                 ranked = np.sort(np.concatenate(values))
                 twice = [v[np.unpackbits(np.frombuffer(r[3], np.uint8))[: len(v)].astype(bool)] for v, r in zip(values, rows)]
-                _, shared, _ = tallied(np.concatenate([ranked[1:][ranked[1:] == ranked[:-1]], *twice]))
+                shared, _ = _runs(np.sort(np.concatenate([ranked[1:][ranked[1:] == ranked[:-1]], *twice])))
                 del ranked
                 for v, r in zip(values, rows):
-                    hit = np.isin(v, shared, assume_unique=True, kind="sort") if len(shared) else np.zeros(len(v), bool)
+                    hit = shared[np.minimum(np.searchsorted(shared, v), len(shared) - 1)] == v if len(shared) else np.zeros(len(v), bool)
                     yield _part(r[1], MARKS, key, _flags(hit), int(hit.sum()))
 
         dealt = _spread(self.blocks.select("block", "path"), self.n_blocks).mapInArrow(deal_hashes, "range int, block long, values binary, flags binary")
