@@ -70,3 +70,13 @@ def test_bills_and_planner(spark):
     assert choose_method(10**10, 8, 1.0, 0.1) == "naive" and choose_method(10**10, 10**6, 1.0, 1e-9) == "use_count"
     assert explain_plan(spark, 2000, 200, 0.01, max_passes=10).where("method = 'single_walk' and fits").count() == 0
     assert regime("heavy_nodes", 1000, 100)["alpha"] == 0.1
+
+
+def test_local_sampler_counts_edges_not_repeats(spark):
+    """Five million slots on six edges; the sampler held a row for each and refused above four million."""
+    often = [(0, 1, 2_000_000), (0, 2, 1_000_000), (1, 0, 1_000_000), (2, 0, 999_990), (2, 1, 7), (2, 2, 3)]
+    net = prepare(EdgeStream(spark.createDataFrame(often, "src long, dst long, mult long")))
+    ends = mixing_time.sample_at(net, 0, 1, 900, seed=3, sampler="local").groupBy("node").count().collect()
+    assert {r["node"] for r in ends} == {1, 2} and abs(dict(ends)[1] - 600) < 80
+    with pytest.raises(Exception, match="no node"):
+        mixing_time.sample_at(net, 9, 1, 5, sampler="local").collect()
