@@ -136,3 +136,13 @@ def test_power_keeps_mass_and_stationary(spark, sf_dir, cliques):
     for policy, beta in (("self_loop", 0.0), ("reset", 0.0), ("reset", 0.15), ("self_loop", 0.15)):
         net = prepare(graph(spark, sf_dir, "page_links", sink_policy=policy, reset=beta))
         assert abs(distributions.power_distribution(net, distributions.uniform(net), 3).agg(F.sum("p")).first()[0] - 1) < 1e-9
+
+
+def test_draws_read_two_rows_an_edge_at_most(spark):
+    """A row for each repeat made every step read all of them."""
+    often = [(0, 1, 700_000), (0, 2, 3), (0, 3, 300_000), (1, 0, 5), (2, 0, 1), (2, 3, 1), (3, 0, 1_000_000)]
+    net = prepare(stream(spark, often))
+    assert net.runs.count() <= 2 * len(often)
+    got = {r.walk_id: r.path for r in walks.naive_walk(net, spark.createDataFrame([(i, 0) for i in range(1, 30)], WALK), 6, seed=2).collect()}
+    table = reference.slots(often)
+    assert all(got[i] == reference.naive(table, i, 0, 6, 2) for i in got) and len(got) == 29
