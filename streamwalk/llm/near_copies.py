@@ -1,16 +1,19 @@
-"""Near copies by exact Jaccard similarity of word shingles, 0.8 or more: SimHash's segment popcounts
-without the loss of 64-bit fingerprints.
+"""Near copies by exact Jaccard similarity of word shingles, 0.8 or more: SimHash by the grid join of
+``simhash``, an exact check, and a join by shingles for what fingerprints can't find.
 
-A fingerprint of 64 bits can't tell 0.8 from less, so here the fingerprint is the whole set of
+First fingerprints of the shingles meet in the grid of half popcount vectors and pass the Manhattan
+bound and the exact distance of 3 bits, as in ``simhash``; linked texts are then held against each
+other by their sets.  A fingerprint of 64 bits can't tell 0.8 from less, so groups that are still
+apart go on with the whole set of
 shingle hashes, a sparse vector of 2**64 bits.  It is cut into 256 segments, more for long texts, whose popcounts are
 the embedding; the Manhattan distance of two popcount vectors is never above the number of differing
 bits, and similarity 0.8 bounds that number by a ninth of both sizes.  No grid has cells that wide,
-so rows meet by shingles instead: two sets that are similar enough share one among the first fifth
+so rows of different groups meet by shingles: two sets that are similar enough share one among the first fifth
 (and one more) of each, in any order that is the same for all; the order puts shingles that are
 common in a sample last, which changes only how many rows meet.  Rows that meet pass the bounds by
 size, place and Manhattan distance, and those left are intersected in full.
 
-Rows with equal sets are one node.  First each node is held against one hub at each shingle, then
+Rows with equal sets are one node.  After the grid each node is held against one hub of another label at each shingle, then
 against a few others as long as that joins much, so that a large group of near copies gets one label in
 nearly linear work; then only nodes of different labels are compared.  The texts are not copied: rows are known by hashes of their columns.
 """
@@ -25,7 +28,7 @@ from pyspark.sql import functions as F
 from ..operators.components import connected_components
 from ..sources.scratch import Scratch
 from .common import fresh_worker, raw_texts, short_batches
-from .simhash import shingle_hashes
+from .simhash import fingerprint, near_links, shingle_hashes
 
 #: Similarity as a fraction (fixed value).
 UP, DOWN = 4, 5
@@ -136,12 +139,22 @@ def shared_rows(rows: DataFrame) -> DataFrame:
     return rows.repartition("token").sortWithinPartitions("token").mapInArrow(run, "token long, node long, n int, pos int")
 
 
+def fingerprint_pairs(nodes: DataFrame, scratch: Scratch) -> DataFrame:
+    """Candidates (a, b) at 3 or fewer differing bits by the grid; ``nodes`` has node and fp.  The first node of a
+    fingerprint stands for it, and the others of that fingerprint are held against the first."""
+    firsts = scratch.save(nodes.groupBy("fp").agg(F.min("node").alias("first")), "firsts", few=True)
+    links = near_links(firsts.select("fp")).toDF("fa", "fb").distinct()
+    met = links.join(firsts.toDF("fa", "a"), "fa").join(firsts.toDF("fb", "b"), "fb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    same = nodes.join(firsts, "fp").where("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    return met.distinct().unionByName(same)
+
+
 def stars(shared: DataFrame) -> DataFrame:
-    """Candidates (a, b): at each token every node with the least one."""
-    hubs = shared.groupBy("token").agg(F.min(F.struct("node", "n", "pos")).alias("hub"))
+    """Candidates (a, b): at each token every node with the least one, if their labels differ."""
+    hubs = shared.groupBy("token").agg(F.min(F.struct("node", "n", "pos", "label")).alias("hub"))
     n, pos, m, at = F.col("n"), F.col("pos"), F.col("hub.n"), F.col("hub.pos")
     room = F.least(F.least(pos, at) + F.least(n - pos, m - at), n, m)
-    met = shared.join(hubs, "token").where((F.col("hub.node") != F.col("node")) & ((UP + DOWN) * room >= UP * (n + m)))
+    met = shared.join(hubs, "token").where((F.col("hub.label") != F.col("label")) & ((UP + DOWN) * room >= UP * (n + m)))
     return met.select(F.col("hub.node").alias("a"), F.col("node").alias("b")).distinct()
 
 
@@ -327,16 +340,20 @@ def keep_one(docs: DataFrame, words: int = 5) -> DataFrame:
     def run(batches):
         fresh_worker()
         for batch in batches:
-            found = [shingle_set(raw, words) for raw in raw_texts(batch.column(0))]
+            found, fps = [], []
+            for raw in raw_texts(batch.column(0)):
+                hashes = shingle_hashes(raw, words)
+                fps.append(fingerprint(hashes))
+                found.append(np.unique(np.array(hashes, dtype=np.uint64)))
             sig = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in found]
             first = [prefix(x, common, times).view(np.int64) for x in found]
-            new = [pa.array(sig, pa.binary()), pa.array([len(x) for x in found], pa.int32()), pa.array(first, pa.list_(pa.int64())), pa.array([popcounts(x) for x in found], pa.binary())]
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], *new], names=[*batch.schema.names[1:], "sig", "n", "first", "counts"])
+            new = [pa.array(sig, pa.binary()), pa.array([len(x) for x in found], pa.int32()), pa.array(first, pa.list_(pa.int64())), pa.array([popcounts(x) for x in found], pa.binary()), pa.array(np.array(fps, dtype=np.uint64).view(np.int64))]
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], *new], names=[*batch.schema.names[1:], "sig", "n", "first", "counts", "fp"])
 
-    rows = keyed.select(text.alias("t"), known.alias("id"), "k1", "k2").mapInArrow(run, "id long, k1 long, k2 long, sig binary, n int, first array<long>, counts binary")
+    rows = keyed.select(text.alias("t"), known.alias("id"), "k1", "k2").mapInArrow(run, "id long, k1 long, k2 long, sig binary, n int, first array<long>, counts binary, fp long")
     rows = scratch.save(rows.withColumn("row", F.monotonically_increasing_id()), "rows")  # numbered once, as written
-    prints = rows.select("sig", "row", "k1", "k2", F.struct(F.col("id").isNull().alias("none"), "id", "row").alias("who"))
-    nodes = scratch.save(prints.groupBy("sig").agg(F.min(F.struct("row", "k1", "k2")).alias("one"), F.min("who").alias("least")).select("sig", F.col("one.row").alias("node"), "one.k1", "one.k2", "least"), "nodes")
+    prints = rows.select("sig", "row", "k1", "k2", "fp", F.struct(F.col("id").isNull().alias("none"), "id", "row").alias("who"))
+    nodes = scratch.save(prints.groupBy("sig").agg(F.min(F.struct("row", "k1", "k2", "fp")).alias("one"), F.min("who").alias("least")).select("sig", F.col("one.row").alias("node"), "one.k1", "one.k2", "one.fp", "least"), "nodes")
     of_node = rows.withColumnRenamed("row", "node").join(small(nodes.select("node")), "node", "left_semi")
     tokens = of_node.select("node", "n", F.posexplode("first").alias("pos", "token"))
     shared = scratch.save(shared_rows(tokens.select("token", "node", "n", "pos")), "shared", few=True)
@@ -346,13 +363,16 @@ def keep_one(docs: DataFrame, words: int = 5) -> DataFrame:
         where = scratch.save(nodes.join(met, "node").select("node", "k1", F.col("k2").alias("k2_")), "where", few=True)
         return keyed.select(text.alias("text"), "k1", "k2").join(small(where), "k1").where("k2 = k2_").dropDuplicates(["node"])
 
-    labelled, near, pairs, turn, size = shared.withColumn("label", F.col("node")), None, 0, 0, shared.count()
+    def labels_by(links: DataFrame) -> DataFrame:
+        labels = scratch.save(connected_components(links, scratch), "labels", few=True)
+        return shared.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+
+    near = verified(scratch.save(fingerprint_pairs(nodes.select("node", "fp"), scratch), "met", few=True), sketches, texts, words, scratch)
+    labelled, pairs, turn, size = labels_by(near), 0, 0, shared.count()
     while True:  # hubs first: they join most of a large group in linear work
         met = neighbours(hot, turn) if turn else stars(labelled)
-        found = verified(scratch.save(met, "met", few=True), sketches, texts, words, scratch)
-        near = found if near is None else near.unionByName(found)
-        labels = scratch.save(connected_components(near, scratch), "labels", few=True)
-        labelled = shared.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+        near = near.unionByName(verified(scratch.save(met, "met", few=True), sketches, texts, words, scratch))
+        labelled = labels_by(near)
         weighed = scratch.save(weights(labelled).where("pairs > 0"), "weights", few=True)
         hot = labelled.join(small(weighed.where(F.col("pairs") > HOT).select("token")), "token", "left_semi")
         before, pairs, turn = pairs, weighed.agg(F.coalesce(F.sum(F.when(F.col("pairs") > HOT, F.col("pairs"))), F.lit(0.0))).first()[0], turn + 1

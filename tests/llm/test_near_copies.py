@@ -91,3 +91,18 @@ def test_rows_that_agree_in_all_columns_leave_one(spark):
     rows = [(None, "a b c d e f", "en", "x", None)] * 3 + [(None, "g h i j k l", None, "en", 1), (None, "g h i j k l", "en", None, 1)] + [(7, "q r s t u v", "en", "x", 3)] * 4
     got = [tuple(r) for r in N.keep_one(spark.createDataFrame(rows, SCHEMA).repartition(3)).collect()]
     assert len(got) == 3 and set(got) <= set(rows) and sorted(r[1][0] for r in got) == ["a", "g", "q"]
+
+
+def test_fingerprints_meet_in_the_grid_first(spark, monkeypatch):
+    """With nothing left to the shingles, SimHash finds what it can: 3 bits by the grid, then exact sets."""
+    from streamwalk.llm.simhash import fingerprint, shingle_hashes
+
+    shared_rows = N.shared_rows
+    monkeypatch.setattr(N, "shared_rows", lambda rows: shared_rows(rows).limit(0))
+    rng = random.Random(8)
+    base = [" ".join("w%d" % rng.randrange(3000) for _ in range(400)) for _ in range(50)]
+    rows = [(i, t) for i, t in enumerate(base)] + [(100 + i, edited(rng, t, 1)) for i, t in enumerate(base)]
+    fp = {d: fingerprint(shingle_hashes(t.encode(), 5)) for d, t in rows}
+    found = {d for d, _ in rows if d >= 100 and (fp[d] ^ fp[d - 100]).bit_count() <= 3}
+    got = N.keep_one(spark.createDataFrame([(d, t, "en", "x", 0) for d, t in rows], SCHEMA))
+    assert len(found) > 10 and sorted(r.doc_id for r in got.collect()) == sorted(d for d, _ in rows if d not in found)
