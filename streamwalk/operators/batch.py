@@ -2,15 +2,23 @@
 
 from __future__ import annotations
 
+import json
 import math
+from bisect import bisect_right
+from collections import Counter, defaultdict
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.coins import BITS, coin
+from ..functions.coins import BITS, coin, coin_py, is_anchor_py, threshold
 from ..plans import cost
+from ..plans.ledger import Ledger
 from .network import Network
-from .walks import anchors, hop_walks, reconstruct, run_walks, steps_of, use_counts_from_steps  # noqa: F401
+from .walks import DONE, HOP, REPAIR, STATE, anchors, chase_row, hop_walks, reconstruct, run_walks, steps_of, use_counts_from_steps  # noqa: F401
+
+#: Runs of slots, and steps of hops and walks, up to which one task takes all batches.
+ONE_TASK_RUNS, ONE_TASK_STEPS = 1 << 16, 1_000_000
 
 USE = "anchor long, phase int, n_used long, trials long, est double, bound double"
 
@@ -121,6 +129,119 @@ def batch_walks(net: Network, start, l: int, k: int, alpha: float = 1.0, c: floa
     return walkers.where(F.col("walk_id") <= k), use
 
 
+def one_task_suffices(net: Network, l: int, k: int, alpha: float = 1.0, c: float = 2.0) -> bool:
+    """Whether a graph and its batches are so small that dealing them out costs more than the steps."""
+    w, copies = cost.plan_params(max(l, 1), alpha, force=True)[1], c * (c + 1) * math.log(max(net.n, 3))
+    steps = copies * (cost.phases(k, net.n, c) * net.n * alpha * w + 2 * k * l)
+    return steps <= ONE_TASK_STEPS and net.runs.count() <= ONE_TASK_RUNS
+
+
+def batch_walks_in_one(net: Network, start, l: int, k: int, alpha: float = 1.0, c: float = 2.0, growth: int = 2, seed: int = 0) -> DataFrame:
+    """The walks of ``batch_walks`` (use_probability), every hop, ordinal, stall and draw by the same tosses,
+    with all batches in one task that holds the runs.  For what ``one_task_suffices`` allows, l 1 or more."""
+    log_n, c_store = math.log(max(net.n, 3)), c + 1
+    s, w = cost.plan_params(l, alpha, force=True)
+    rounds = max(0, math.ceil(math.log2(max(1.0, k / (c * log_n))) / math.log2(growth) - 1e-9))
+    sizes = [math.ceil(c * log_n) * growth**j if j < rounds else max(k, 1) for j in range(rounds + 1)]
+    nodes = net.nodes.orderBy("idx").select("node", "out_w").collect()
+    names, width = [r.node for r in nodes], {r.node: r.out_w for r in nodes}
+    held: dict = defaultdict(lambda: ([], []))
+    for r in net.runs.orderBy("src", "lo").select("src", "lo", "dst").collect():
+        held[r.src][0].append(r.lo)
+        held[r.src][1].append(r.dst)
+    held, beta, to_any, n = dict(held), net.g.reset, net.g.sink_policy == "reset", net.n
+
+    def step(pos: int, purpose: str, **key) -> int:
+        out_w = width.get(pos, 0)
+        if (to_any and not out_w) or (beta and coin_py(seed, "reset-" + purpose, **key) < threshold(beta)):
+            return names[coin_py(seed, "jump-" + purpose, **key) % n]
+        if not out_w:
+            return pos
+        low, dst = held[pos]
+        return dst[bisect_right(low, coin_py(seed, purpose, **key) % out_w) - 1]
+
+    def hop(walkers: list[dict], copies: dict, ends: dict) -> None:
+        used, wants = Counter(v for x in walkers for v in x["spent"]), defaultdict(list)
+        for x in walkers:
+            if x["stage"] == HOP:
+                if x["pos"] in copies and x["len"] + w <= l and x["pos"] not in x["spent"]:
+                    wants[x["pos"]].append(x)
+                else:
+                    x["stall"], x["stage"] = [x["pos"]], REPAIR
+        for pos, asking in wants.items():
+            asking.sort(key=lambda x: (x["walk_id"] % 64, x["walk_id"]))
+            for ordinal, x in enumerate(asking, used[pos] + 1):
+                if ordinal <= copies[pos]:
+                    x["pos"], x["len"] = ends[pos, ordinal], x["len"] + w
+                    x["segs"].append({"kind": "hop", "frm": pos, "to": x["pos"], "len": w, "ord": ordinal})
+                    x["spent"].append(pos)
+                    x["stage"] = DONE if x["len"] >= l else HOP
+                else:
+                    x["stall"], x["short"], x["stage"] = [pos], x["short"] + 1, REPAIR
+
+    def repair(walkers: list[dict], j: int) -> None:
+        for x in walkers:
+            if x["stage"] == REPAIR:
+                known = dict.fromkeys([*x["spent"], *x["stall"]])
+                x["draws"] = [{"node": v, "k": i, "dst": step(v, "draw", phase=j, walk=x["walk_id"], node=v, ordinal=i, step=x["rounds"])} for v in known for i in range(1, s + 1)]
+                chase_row(x, l, alpha, w, seed, False, True)
+
+    def run(batches):
+        starts: dict = defaultdict(list)
+        for batch in batches:
+            for j, walk, at in zip(*(batch.column(i).to_pylist() for i in range(3))):
+                starts[j].append((walk, at))
+        use, walkers, told, anchored = Counter(), [], Ledger(), [v for v in names if is_anchor_py(v, alpha, seed)]
+        for j, size in enumerate(sizes):
+            if j:
+                share = {v: use[v] / float(sizes[j - 1]) * float(2**j) for v in anchored}
+                copies = {v: math.ceil(c_store * c * (d + math.sqrt(d) + 1.0) * log_n) for v, d in share.items()}
+            else:
+                copies = dict.fromkeys(anchored, math.ceil(max(c_store, math.ceil(size / log_n)) * log_n))
+            ends = {}
+            for v, many in copies.items():
+                for ordinal in range(1, many + 1):
+                    at = v
+                    for i in range(1, w + 1):
+                        at = step(at, "hop", phase=j, node=v, ordinal=ordinal, step=i)
+                    ends[v, ordinal] = at
+            told.add("hops", passes=w, rows=len(ends), width=3)
+            told.phases.append((j, size, len(ends)))
+            walkers = [{"walk_id": i, "start": v, "pos": v, "len": 0, "stage": HOP, "spent": [], "stall": [], "segs": [], "rounds": 0, "short": 0, "max_stall": 0} for i, v in sorted(starts[j])]
+            hops_now, total = True, 0
+            for turn in range(20 * (l + 10) + 1):
+                if hops_now:
+                    hop(walkers, copies, ends)
+                else:
+                    repair(walkers, j)
+                    told.add("repair", passes=1)
+                stages, length = Counter(x["stage"] for x in walkers), sum(x["len"] for x in walkers)
+                if not hops_now:
+                    told.rounds.append((stages[REPAIR], length - total))
+                words = sum(len(x["spent"]) + len(x["stall"]) for x in walkers)
+                told.add("walkers", rows=words, width=1)
+                told.add("draws", rows=words * s, width=4)
+                total, hops_now = length, stages[HOP] > 0
+                if not stages[HOP] and not stages[REPAIR]:
+                    break
+            else:
+                raise RuntimeError("the walks don't end")
+            told.shortages += sum(x["short"] for x in walkers)
+            use = Counter(v for x in walkers for v in {*x["spent"], *(x["stall"] if x["short"] else [])})
+        log = json.dumps({"entries": told.entries, "rounds": told.rounds, "phases": told.phases, "shortages": told.shortages})
+        seg = pa.struct([("kind", pa.string()), *[(f, pa.int64()) for f in ("frm", "to", "len", "ord")]])
+        kinds = [(f, pa.int64()) for f in ("walk_id", "start", "pos", "len")] + [("stage", pa.int32())] + [(f, pa.list_(pa.int64())) for f in ("spent", "stall")] + [("segs", pa.list_(seg))] + [(f, pa.int32()) for f in ("rounds", "short", "max_stall")]
+        yield pa.RecordBatch.from_pylist([x | {"log": None if i else log} for i, x in enumerate(walkers)], schema=pa.schema([*kinds, ("log", pa.string())]))
+
+    phased = [_starts(net, start, size, seed, j).select(F.lit(j).alias("phase"), "walk_id", "start") for j, size in enumerate(sizes)]
+    every = phased[0]
+    for more in phased[1:]:
+        every = every.unionByName(more)
+    walked = net.scratch.save(every.coalesce(1).mapInArrow(run, STATE + ", log string"), "walkers")
+    net.ledger.merge(**json.loads(walked.where("log is not null").first().log))
+    return walked.drop("log").where(F.col("walk_id") <= k)
+
+
 def batch_walks_counts(net: Network, start, l: int, k: int, alpha: float = 1.0, **options) -> tuple[DataFrame, DataFrame]:
     return batch_walks(net, start, l, k, alpha, method="use_count", **options)
 

@@ -146,3 +146,25 @@ def test_draws_read_two_rows_an_edge_at_most(spark):
     got = {r.walk_id: r.path for r in walks.naive_walk(net, spark.createDataFrame([(i, 0) for i in range(1, 30)], WALK), 6, seed=2).collect()}
     table = reference.slots(often)
     assert all(got[i] == reference.naive(table, i, 0, 6, 2) for i in got) and len(got) == 29
+
+
+def test_batches_in_one_task_are_the_same(spark, sf_dir):
+    """State and ledger of a small graph's batches, whether Spark deals them out or one task takes them."""
+    sinks = stream(spark, [(0, 1, 3), (0, 2, 1), (1, 0, 2), (1, 3, 1), (3, 0, 1)], sink_policy="reset", reset=0.1)
+    for g, l, k, alpha in ((graph(spark, sf_dir, "region_cliques"), 7, 12, 1.0), (graph(spark, sf_dir, "region_cliques"), 9, 12, 0.5), (sinks, 5, 8, 1.0)):
+        net, one = prepare(g), prepare(g)
+        want = batch.batch_walks(net, 0, l, k, alpha, seed=3)[0]
+        assert batch.one_task_suffices(one, l, k, alpha)
+        got = batch.batch_walks_in_one(one, 0, l, k, alpha, seed=3)
+        assert got.columns == want.columns and sorted(got.collect(), key=lambda r: r.walk_id) == sorted(want.collect(), key=lambda r: r.walk_id)
+        assert (one.ledger.entries, one.ledger.rounds, one.ledger.phases, one.ledger.shortages) == (net.ledger.entries, net.ledger.rounds, net.ledger.phases, net.ledger.shortages)
+    assert not batch.one_task_suffices(net, 4096, 10**6)
+
+
+def test_small_searches_take_few_jobs(spark, sf_dir, cliques):
+    """Batches of stitched walks on 25 nodes were about 190 jobs for each length that was tried."""
+    from streamwalk.operators import mixing_time
+
+    before = len(spark.sparkContext.statusTracker().getJobIdsForGroup(None))
+    assert mixing_time.sample_at(cliques, 0, 3, 40, seed=2).count() == 40
+    assert len(spark.sparkContext.statusTracker().getJobIdsForGroup(None)) - before < 20
